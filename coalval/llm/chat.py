@@ -48,8 +48,8 @@ s AS (SELECT *, greatest(turn, 0) // {SEGMENT} AS segment FROM t),
 w AS (SELECT DISTINCT conv_id, role AS perspective FROM s WHERE role <> 'system'),
 h AS (SELECT *, CASE WHEN role = perspective THEN '<|assistant|>' || chr(10) WHEN role = 'system' THEN '<|system|>' || chr(10) ELSE '<|user name=' || role || '|>' || chr(10) END AS head FROM s JOIN w USING (conv_id)),
 p AS (SELECT *, head || text || chr(10) || '<|end|>' || chr(10) AS msg, row_number() OVER (PARTITION BY conv_id, perspective, segment ORDER BY turn, role, text) AS rn FROM h),
-q AS (SELECT *, sum(length(msg)) OVER (PARTITION BY conv_id, perspective, segment ORDER BY rn) - length(msg) AS at FROM p)
+q AS (SELECT *, sum(length(msg)) OVER (PARTITION BY conv_id, perspective, segment ORDER BY rn) - length(msg) AS pos FROM p)
 SELECT conv_id, perspective, CAST(segment AS BIGINT) AS segment, CAST(0 AS BIGINT) AS part, count(*) AS n_turns, string_agg(msg, '' ORDER BY rn) AS text,
- coalesce(string_agg(CAST(at + length(head) AS VARCHAR) || '-' || CAST(at + length(head) + length(text) AS VARCHAR), ',' ORDER BY rn) FILTER (role = perspective), '') AS mask
+ coalesce(string_agg(CAST(pos + length(head) AS VARCHAR) || '-' || CAST(pos + length(head) + length(text) AS VARCHAR), ',' ORDER BY rn) FILTER (role = perspective), '') AS mask
 FROM q GROUP BY conv_id, perspective, segment
 """

@@ -106,7 +106,7 @@ def _sql_uuid(text: str) -> str:
 OP4_SQL = f"""
 WITH r AS (SELECT {_sql_uuid("'response|' || coalesce(CAST(page_id AS VARCHAR), '') || '|' || coalesce(url, '')")} AS rid, coalesce(url, '') AS target_uri, coalesce(html, '') AS payload FROM pages),
 d AS (SELECT *, 'metadata' AS type, 'application/warc-fields' AS content_type,
- array_to_string(list_concat(['title: ' || trim(regexp_replace(regexp_extract(payload, '(?is)<title[^>]*>(.*?)</title>', 1), '\\s+', ' ', 'g'), ' ')], list_transform(regexp_extract_all(payload, '(?i)href="([^"]*)"', 1), x -> 'outlink: ' || x)), chr(13) || chr(10)) || chr(13) || chr(10) AS block FROM r
+ array_to_string(list_concat(['title: ' || trim(regexp_replace(regexp_extract(payload, '(?is)<title[^>]*>(.*?)</title>', 1), '\\s+', ' ', 'g'), ' ')], list_transform(regexp_extract_all(payload, '(?i)href="([^"]*)"', 1), lambda x: 'outlink: ' || x)), chr(13) || chr(10)) || chr(13) || chr(10) AS block FROM r
  UNION ALL SELECT *, 'conversion', 'text/plain', {_sql_text("payload")} FROM r)
 SELECT {_sql_uuid("type || '|' || rid")} AS record_id, type, rid AS refers_to, target_uri, '2024-01-01T00:00:00Z' AS date,
  'HTTP/1.1 200 OK' || chr(13) || chr(10) || 'Content-Type: text/html; charset=utf-8' || chr(13) || chr(10) || 'Content-Length: ' || strlen(payload) || chr(13) || chr(10) AS source_header,
