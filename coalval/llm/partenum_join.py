@@ -24,14 +24,14 @@ from coalval.llm.common import ROLLING, U64, buckets_for, cut, documents, mix, t
 from coalval.llm.components import components
 from coalval.shipping import map_arrow
 
-FLUSH = 8 << 20
+FLUSH = 4 << 20
 #: Documents with one signature up to which all their pairs are candidates at once; larger groups go by leaders.
 SMALL = 12
 #: Cells of a profile, and members of a block, in the filter of large groups.
 CELLS, BLOCK = 128, 256
 SUBSETS = ((0, 1), (1, 2), (0, 2))
 #: Kinds of rows of the signature stage.
-PAIR, SAME, MEMBER, SIZE = 0, 1, 2, 3
+PAIR, SAME, MEMBER = 0, 1, 2
 RAW_FIELDS = "kind int, a long, b long"
 RAW = pa.schema([("kind", pa.int32()), ("a", pa.int64()), ("b", pa.int64())])
 
@@ -156,7 +156,7 @@ def unpack(blob: bytes) -> tuple[np.ndarray, ...]:
 
 
 def candidate_rows(docs: DataFrame, shingle: int, percent: int) -> DataFrame:
-    """Rows of the signature stage: candidate pairs, equal sets, members of large groups, set sizes. One shuffle of blobs.
+    """Rows of the signature stage: candidate pairs, equal sets, members of large groups. One shuffle of blobs.
 
     Before it, equal sets of a flush collapse into the smallest id, and a signature that many sets of a flush share
     sends one of them; the others are reported as members of a large group at once.
@@ -172,7 +172,7 @@ def candidate_rows(docs: DataFrame, shingle: int, percent: int) -> DataFrame:
                 own = own[order]
                 texts = texts_of(batch, batch.schema.names[1], start, stop)
                 sets = shingle_sets([texts[i] for i in order], shingle)
-                extra = [np.stack([np.full(len(own), SIZE), own, [len(s) for s in sets]], axis=1)]
+                extra = [np.zeros((0, 3), np.int64)]
                 first: dict[bytes, int] = {}
                 lead = [first.setdefault(s.tobytes(), i) if len(s) else i for i, s in enumerate(sets)]
                 late = [i for i, j in enumerate(lead) if i != j]
@@ -212,7 +212,7 @@ def candidate_rows(docs: DataFrame, shingle: int, percent: int) -> DataFrame:
         for key in list(held):
             parts = [unpack(x) for x in held.pop(key)]
             extra = np.concatenate([p[3] for p in parts])
-            for kind in (SAME, SIZE, MEMBER):
+            for kind in (SAME, MEMBER):
                 rows = extra[extra[:, 0] == kind]
                 if kind == MEMBER:  # known here by the part of the signature that a bucket keeps, with the bucket
                     full = rows[:, 1].astype(U64)
@@ -299,6 +299,20 @@ def profiles(docs: DataFrame, shingle: int) -> DataFrame:
     return map_arrow(docs, count, "id long, n long, profile binary")
 
 
+def near_pairs(pairs: DataFrame, profile: DataFrame, percent: int) -> DataFrame:
+    """The pairs (a, b) that their profiles don't exclude (see ``close_pairs``): no text moves for the others."""
+    rows = pairs.join(profile.select(F.col("id").alias("a"), F.col("n").alias("m"), F.col("profile").alias("x")), "a").join(profile.select(F.col("id").alias("b"), "n", F.col("profile").alias("y")), "b").select("a", "b", "m", "n", "x", "y")
+
+    def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint8).reshape(-1, CELLS).astype(np.int16) for c in ("x", "y"))
+            both = np.asarray(batch.column("m")) + np.asarray(batch.column("n"))
+            ok = (100 + percent) * np.abs(x - y).sum(axis=1) <= (100 - percent) * both
+            yield batch.filter(pa.array(ok)).select(["a", "b"])
+
+    return map_arrow(rows, keep, "a long, b long")
+
+
 def close_pairs(members: DataFrame, profile: DataFrame, percent: int) -> DataFrame:
     """Pairs (a, b) of one group and different classes that the filter leaves.
 
@@ -368,32 +382,34 @@ def similarity_classes(docs: DataFrame, shingle: int = 5, percent: int = 80, id_
     docs = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("body"))
     linked = F.expr(f"both > 0 AND 100 * both >= {percent} * either")
     raw = cut(candidate_rows(docs, shingle, percent))
-    pairs = raw.where(F.col("kind") == PAIR).select("a", "b").distinct()
-    links = cut(compared(docs, pairs, shingle).where(linked).select("a", "b").unionByName(raw.where(F.col("kind") == SAME).select("a", "b")))
+    profile = cut(profiles(docs, shingle))
+    pairs = cut(near_pairs(raw.where(F.col("kind") == PAIR).select("a", "b").distinct(), profile, percent))
+    named = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
+    links = cut(compared(docs.join(named, "id", "left_semi"), pairs, shingle).where(linked).select("a", "b").unionByName(raw.where(F.col("kind") == SAME).select("a", "b")))
     classes = components(links)
     member = raw.where(F.col("kind") == MEMBER).select(F.col("a").alias("sig"), F.col("b").alias("id")).distinct()
     if not member.isEmpty():
         degree = member.groupBy("id").agg(F.count(F.lit(1)).alias("degree"))
         member = cut(member.join(degree, "id"))
-        held = None
         for turn in range(leaders + 1):
             named = member.join(classes, "id", "left").withColumn("root", F.coalesce("root", "id"))
             mixed = named.groupBy("sig").agg(F.min("root").alias("r1"), F.max("root").alias("r2"), F.max(F.struct("degree", -F.col("id"))).alias("top")).where("r1 < r2").select("sig", (-F.col("top.col2")).alias("lead"))
             led = cut(named.join(mixed, "sig"))
             if led.isEmpty():
                 break
-            held = cut(docs.join(led.select("id").distinct(), "id", "left_semi")) if held is None else held
             if turn < leaders:
                 led = led.where("id <> lead").withColumn("a", F.least("id", "lead")).withColumn("b", F.greatest("id", "lead"))
-                more = cut(compared(held, led.select("a", "b").distinct(), shingle))
+                pairs = cut(near_pairs(led.select("a", "b").distinct(), profile, percent))
                 member = led.select("sig", "id", "degree")
             else:
-                more = cut(compared(held, close_pairs(led, profiles(held, shingle), percent), shingle))
+                pairs = cut(close_pairs(led, profile, percent))
+            named = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
+            more = cut(compared(docs.join(named, "id", "left_semi"), pairs, shingle))
             new = more.where(linked).select("a", "b")
             if not new.isEmpty():
                 links = cut(links.unionByName(new))
                 classes = components(links)
-    sizes = raw.where(F.col("kind") == SIZE).select(F.col("a").alias("id"), F.col("b").alias("n_shingles"))
+    sizes = profile.select("id", F.col("n").alias("n_shingles"))
     out = sizes.join(classes, "id", "left")
     return out.select(F.col("id").alias(id_col), "n_shingles", F.coalesce("root", "id").alias("component_id"))
 
