@@ -19,9 +19,9 @@ from coalval.llm.common import ROLLING, U64, buckets_for, covered, documents, sh
 from coalval.llm.superkmers import Runs, repeated_spans
 from coalval.shipping import map_arrow
 
-FLUSH = 8 << 20
+FLUSH = 2 << 20
 #: Bytes of one suffix array; a bucket with more goes on in groups of whole minimisers.
-ARRAY = 4 << 20
+ARRAY = 2 << 20
 
 
 def suffix_ranks(data: np.ndarray, depth: int) -> np.ndarray:
@@ -174,7 +174,7 @@ def byte_runs(ids: np.ndarray, texts: list[bytes], window: int, seed_bytes: int)
     return Runs(ids[order][at].astype(np.int64), first - base[at], last - first + 1, least[first], [flat[i:j] for i, j in zip(a, b, strict=True)])
 
 
-def repeated_strings(docs: DataFrame, window: int = 100, seed_bytes: int = 32, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def repeated_strings(docs: DataFrame, window: int = 100, seed_bytes: int = 16, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, start, stop): byte places where a string of ``window`` bytes starts that also starts earlier."""
 
     def runs_of(batch: pa.RecordBatch) -> Iterator[Runs]:
@@ -187,7 +187,7 @@ def repeated_strings(docs: DataFrame, window: int = 100, seed_bytes: int = 32, i
     return spans.withColumnRenamed("doc_id", id_col) if id_col != "doc_id" else spans
 
 
-def suffix_dedup(docs: DataFrame, window: int = 100, seed_bytes: int = 32, id_col: str = "doc_id", text_col: str = "text", texts: bool = True) -> DataFrame:
+def suffix_dedup(docs: DataFrame, window: int = 100, seed_bytes: int = 16, id_col: str = "doc_id", text_col: str = "text", texts: bool = True) -> DataFrame:
     """Documents without the bytes that repeat an earlier string of ``window`` bytes.
 
     Returns id, n_bytes, n_removed, n_spans, kept (remaining bytes; null where ``texts`` is off: a cut may split a

@@ -89,7 +89,7 @@ def send(runs: Runs, buckets: int) -> Iterator[pa.RecordBatch]:
     bucket = (runs.print.astype(np.uint64) * np.uint64(0x9E3779B1) >> np.uint64(7)) % np.uint64(buckets)
     order = np.argsort(bucket, kind="stable")
     cuts = np.flatnonzero(np.diff(bucket[order])) + 1
-    press = zstandard.ZstdCompressor(level=1)
+    press = zstandard.ZstdCompressor(level=3)
     keys, blobs = [], []
     for k, at in enumerate(np.split(order, cuts)):
         keys.append(int(bucket[at[0]]))
