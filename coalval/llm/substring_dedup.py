@@ -15,7 +15,7 @@ from coalval.shipping import map_arrow
 
 #: Words are runs of other characters than these (fixed values of the contract: space and \\x09-\\x0D).
 WORD_GAPS = b" \t\n\x0b\x0c\r"
-FLUSH = 12 << 20
+FLUSH = 3 << 20
 
 
 def word_runs(ids: np.ndarray, texts: list[bytes], window: int, seed_words: int) -> Runs:
@@ -65,7 +65,7 @@ def later_word_windows(runs: Runs, window: int) -> np.ndarray:
     return np.array(out, np.int64).reshape(-1, 3)
 
 
-def repeated_windows(docs: DataFrame, window: int = 20, seed_words: int = 8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def repeated_windows(docs: DataFrame, window: int = 20, seed_words: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, start, stop): places, in words, where a window starts whose words also start earlier.
 
     Null and empty texts have no window; equal texts and ties are decided by id, then by place; any further columns of
@@ -82,7 +82,7 @@ def repeated_windows(docs: DataFrame, window: int = 20, seed_words: int = 8, id_
     return spans.withColumnRenamed("doc_id", id_col) if id_col != "doc_id" else spans
 
 
-def substring_dedup(docs: DataFrame, window: int = 20, seed_words: int = 8, id_col: str = "doc_id", text_col: str = "text", texts: bool = True) -> DataFrame:
+def substring_dedup(docs: DataFrame, window: int = 20, seed_words: int = 5, id_col: str = "doc_id", text_col: str = "text", texts: bool = True) -> DataFrame:
     """Documents without the words that repeat an earlier window.
 
     Returns id, n_words, n_removed, kept_text (words joined by one space; null where ``texts`` is off) and kept_sha256.
