@@ -170,7 +170,7 @@ def svm(x: np.ndarray, y: np.ndarray, weight: np.ndarray, passes: int = 40, c: f
     return w[:-1], float(w[-1])
 
 
-def train(texts: list[str], labels: list[int], landmarks: int = 40, rounds: int = 2, power: int = 4) -> ToxicModel:
+def train(texts: list[str], labels: list[int], landmarks: int = 32, rounds: int = 2, power: int = 4) -> ToxicModel:
     """Labelled texts teach by their sentences: a clean text's are all clean, of a toxic text the most toxic one counts.
 
     Landmarks are the words that most set toxic texts apart, and some common words of clean ones.
@@ -182,7 +182,7 @@ def train(texts: list[str], labels: list[int], landmarks: int = 40, rounds: int
         (bad if label else good).update({p for s in r for w in s for p in pieces(w) if len(p) >= 3})
     n_bad, n_good = max(1, int(y.sum())), max(1, int((1 - y).sum()))
     gain = {w: n * np.log(((n + 0.5) / n_bad) / ((good[w] + 0.5) / n_good)) for w, n in bad.items() if n >= 3}
-    chosen = sorted(gain, key=lambda w: (-gain[w], w))[: landmarks * 3 // 5]
+    chosen = sorted(gain, key=lambda w: (-gain[w], w))[: landmarks * 7 // 8]
     chosen += [w for w, _ in sorted(good.items(), key=lambda x: (-x[1], x[0])) if w not in chosen][: landmarks - len(chosen)]
     if not chosen:
         return ToxicModel(["non"], np.ones(1), np.zeros(1), 0.0, 1.0, float(np.log(n_bad / n_good)) if len(y) else 0.0)
@@ -194,7 +194,7 @@ def train(texts: list[str], labels: list[int], landmarks: int = 40, rounds: int
     at = {w: i for i, w in enumerate(words)}
     known = np.concatenate([model.features(words[i : i + 20_000]) for i in range(0, len(words), 20_000)]) @ root
     sums = [np.array([known[[at[p] for w in s for p in pieces(w)]].sum(axis=0) for s in r]) if r else np.zeros((1, len(chosen))) for r in rows]
-    lead = root @ np.array([1.0] * (landmarks * 3 // 5) + [0.0] * len(chosen))[: len(chosen)]
+    lead = root @ np.array([1.0] * (landmarks * 7 // 8) + [0.0] * len(chosen))[: len(chosen)]
     lead, bias = lead, 0.0
     for _ in range(rounds + 1):
         # most toxic sentence of every text; of clean texts also further ones, so that length alone doesn't tell
@@ -231,13 +231,15 @@ def fit(docs: DataFrame, labels: DataFrame, folds: int = 5, held: int = 0, rows:
     most ``chars`` characters: the bound of the sample that reaches the driver. Null labels and texts teach nothing.
     The prior of the labels is put back by their share among all labelled rows of those folds."""
     own = labels.where((fold("doc_id", folds) != held) & F.col("toxic").isNotNull()).select("doc_id", "toxic")
-    src = docs.select("doc_id", "text").where(F.col("text").isNotNull()).join(own, "doc_id")
     sample = []
     for label in (1, 0):
-        sample += src.where(F.col("toxic") == label).select(F.substring("text", 1, chars).alias("t"), "toxic", F.xxhash64("doc_id").alias("h")).orderBy("h", "t").limit(rows).collect()
+        chosen = own.where(F.col("toxic") == label).select("doc_id", F.xxhash64("doc_id").alias("h")).orderBy("h", "doc_id").limit(rows)
+        named = F.broadcast(docs.sparkSession.createDataFrame(chosen.collect(), chosen.schema))  # at most ``rows`` ids
+        found = docs.where(F.col("text").isNotNull()).select("doc_id", F.substring("text", 1, chars).alias("t")).join(named, "doc_id").collect()
+        sample += [(r["t"], label) for r in sorted(found, key=lambda r: (r["h"], r["t"]))]
     counts = {r["toxic"]: r["count"] for r in own.groupBy("toxic").count().collect()}
-    model = train([r["t"] for r in sample], [r["toxic"] for r in sample])
-    n1, n0 = sum(r["toxic"] for r in sample), sum(1 - r["toxic"] for r in sample)
+    model = train([t for t, _ in sample], [y for _, y in sample])
+    n1, n0 = sum(y for _, y in sample), sum(1 - y for _, y in sample)
     if n1 and n0:
         model.offset += float(np.log(counts[1] / counts[0]) - np.log(n1 / n0))
     return model
