@@ -135,7 +135,10 @@ def fit(docs: DataFrame, where: Column, rows: int = 4000, chars: int = 20_000, i
     """Train on the first ``rows`` labelled rows in hash order, of each at most ``chars`` characters (the bound of the
     sample that reaches the driver). Null languages and null texts teach nothing."""
     src = docs.where(where & F.col(lang_col).isNotNull() & F.col(text_col).isNotNull())
-    sample = src.select(F.substring(text_col, 1, chars).alias("t"), F.col(lang_col).alias("l"), F.xxhash64(F.col(id_col)).alias("h")).orderBy("h", "t").limit(rows).collect()
+    chosen = src.select(F.col(id_col).alias("i"), F.xxhash64(F.col(id_col)).alias("h")).orderBy("h", "i").limit(rows)
+    named = F.broadcast(docs.sparkSession.createDataFrame(chosen.collect(), chosen.schema))  # at most ``rows`` ids
+    sample = src.join(named, F.col(id_col) == F.col("i")).select(F.substring(text_col, 1, chars).alias("t"), F.col(lang_col).alias("l"), "h").collect()
+    sample.sort(key=lambda r: (r["h"], r["t"]))
     return train([r["t"].encode() for r in sample], [r["l"] for r in sample])
 
 
