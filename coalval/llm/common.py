@@ -30,7 +30,10 @@ def plan_bytes(df: DataFrame) -> int:
 def buckets_for(df: DataFrame, growth: float, target: int = 48 << 20) -> int:
     """Shuffle buckets so that one holds about ``target`` bytes of ``growth`` times the input."""
     at_least = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions", "200"))
-    return int(max(at_least, min(plan_bytes(df), 1 << 60) * growth // target + 1))
+    size = plan_bytes(df)
+    if size > 1 << 55:  # Catalyst doesn't know (rows in memory, checkpoints): go by the session's setting
+        return at_least
+    return int(max(at_least, min(size * growth // target + 1, 1 << 24)))
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> None:
