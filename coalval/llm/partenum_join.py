@@ -385,9 +385,10 @@ def similarity_classes(docs: DataFrame, shingle: int = 5, percent: int = 80, id_
     profile = cut(profiles(docs, shingle))
     pairs = cut(near_pairs(raw.where(F.col("kind") == PAIR).select("a", "b").distinct(), profile, percent))
     named = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
-    links = cut(compared(docs.join(named, "id", "left_semi"), pairs, shingle).where(linked).select("a", "b").unionByName(raw.where(F.col("kind") == SAME).select("a", "b")))
-    classes = components(links)
     member = raw.where(F.col("kind") == MEMBER).select(F.col("a").alias("sig"), F.col("b").alias("id")).distinct()
+    near = cut(docs.join(named.union(member.select("id")).distinct(), "id", "left_semi"))  # whole texts move once
+    links = cut(compared(near, pairs, shingle).where(linked).select("a", "b").unionByName(raw.where(F.col("kind") == SAME).select("a", "b")))
+    classes = components(links)
     if not member.isEmpty():
         degree = member.groupBy("id").agg(F.count(F.lit(1)).alias("degree"))
         member = cut(member.join(degree, "id"))
@@ -403,8 +404,7 @@ def similarity_classes(docs: DataFrame, shingle: int = 5, percent: int = 80, id_
                 member = led.select("sig", "id", "degree")
             else:
                 pairs = cut(close_pairs(led, profile, percent))
-            named = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
-            more = cut(compared(docs.join(named, "id", "left_semi"), pairs, shingle))
+            more = cut(compared(near, pairs, shingle))
             new = more.where(linked).select("a", "b")
             if not new.isEmpty():
                 links = cut(links.unionByName(new))
