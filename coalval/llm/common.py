@@ -27,7 +27,7 @@ def plan_bytes(df: DataFrame) -> int:
     return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
-def buckets_for(df: DataFrame, growth: float, target: int = 48 << 20) -> int:
+def buckets_for(df: DataFrame, growth: float, target: int = 16 << 20) -> int:
     """Shuffle buckets so that one holds about ``target`` bytes of ``growth`` times the input."""
     at_least = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions", "200"))
     size = plan_bytes(df)

@@ -21,7 +21,7 @@ from coalval.shipping import map_arrow
 
 FLUSH = 2 << 20
 #: Bytes of one suffix array; a bucket with more goes on in groups of whole minimisers.
-ARRAY = 2 << 20
+ARRAY = 1 << 20
 
 
 def suffix_ranks(data: np.ndarray, depth: int) -> np.ndarray:
