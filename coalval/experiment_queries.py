@@ -95,7 +95,7 @@ def _published(spark: SparkSession, sf: str, m: int = 1200, runs: int = 3, truth
 def _target(spark: SparkSession, sf: str) -> DataFrame:
     p = SizeWeights.shapley(25)
     game, truth = small_airport(spark, p)
-    return experiments.time_to_target(spark, game, p, truth, [*experiments.METHODS, *experiments.SHAPLEY_ONLY], 0.3)
+    return experiments.time_to_target(spark, game, p, truth, [*experiments.METHODS, *experiments.SHAPLEY_ONLY], 0.3, 500, 2)
 
 
 add("time_to_target_airport25", _target)
