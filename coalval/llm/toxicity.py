@@ -24,6 +24,8 @@ from coalval.shipping import map_arrow
 
 FLUSH = 4 << 20
 KEPT_UNITS = 700_000
+#: Words' values of the model that this process used last.
+SHARED: dict = {}
 SENTENCE = re.compile(r"[.!?;\n\r]+(?=\s|$)|\n")
 STRIP = re.compile(r"^[^\w]+|[^\w]+$")
 #: Longest word compared as one; longer ones are cut into overlapping pieces of this length.
@@ -67,23 +69,29 @@ def subsequence_kernel(left: list[str], right: list[str], length: int = 3, decay
         codes[i, : len(w)] = [ord(c) for c in w]
     lag = np.arange(m)[None, :] - np.arange(m)[:, None]
     spread = np.where(lag >= 0, decay ** np.maximum(lag, 0.0), 0.0).astype(np.float32)
+    # places of each character of the right strings, and of none for all others: looked up, not compared
+    alphabet = np.unique(codes[codes >= 0])
+    places = np.concatenate([codes[None] == alphabet[:, None, None], np.zeros((1, *codes.shape), bool)]).astype(np.float32) * np.float32(decay**2)
+    ends = places @ spread  # common subsequences of one character
     by_size: dict[int, list[int]] = {}
     for i, w in enumerate(left):
         by_size.setdefault(len(w), []).append(i)
     for n, which in by_size.items():
         if n < length:
             continue
-        for start in range(0, len(which), 512):
-            part = which[start : start + 512]
+        for start in range(0, len(which), 256):
+            part = which[start : start + 256]
             chars = np.array([[ord(c) for c in left[i]] for i in part], np.int64)
+            letter = np.minimum(np.searchsorted(alphabet, chars), len(alphabet) - 1)
+            letter = np.where(alphabet[letter] == chars, letter, len(alphabet))
             # state[i][:, :, j]: weight of common subsequences of i characters that end before place j of the right
             state = [np.ones((len(part), len(right), m), np.float32)] + [np.zeros((len(part), len(right), m), np.float32) for _ in range(length - 1)]
             total = np.zeros((len(part), len(right)), np.float32)
             for x in range(n):
-                hit = (chars[:, x, None, None] == codes[None]).astype(np.float32) * np.float32(decay**2)
-                total += (hit * state[-1]).sum(axis=2)
+                hit = places[letter[:, x]]
+                total += np.einsum("bkm,bkm->bk", hit, state[-1])
                 for i in range(length - 1, 0, -1):
-                    grown = (hit * state[i - 1]) @ spread
+                    grown = ends[letter[:, x]] if i == 1 else (hit * state[i - 1]) @ spread
                     state[i] *= np.float32(decay)
                     state[i][:, :, 1:] += grown[:, :, :-1]
             out[part] = total
@@ -124,6 +132,16 @@ class ToxicModel:
     power: int = 4
     seen: dict[str, float] = field(default_factory=dict)
 
+    def __post_init__(self) -> None:
+        self.share_seen()
+
+    def share_seen(self) -> None:
+        """Tasks of one Python worker unpickle a model each: those of equal content share the values of words."""
+        key = hash((tuple(self.landmarks), self.power, self.norms.tobytes(), self.weights.tobytes()))
+        if SHARED.get("key") != key:
+            SHARED.update(key=key, seen={})
+        self.seen = SHARED["seen"]
+
     def features(self, words: list[str]) -> np.ndarray:
         own = np.maximum(self_kernel(words), 1e-12)
         k = subsequence_kernel(words, self.landmarks) / np.sqrt(own[:, None] * self.norms[None, :])
@@ -153,6 +171,10 @@ class ToxicModel:
     def __getstate__(self) -> dict:
         return self.__dict__ | {"seen": {}}
 
+    def __setstate__(self, state: dict) -> None:
+        self.__dict__.update(state)
+        self.share_seen()
+
 
 def svm(x: np.ndarray, y: np.ndarray, weight: np.ndarray, passes: int = 40, c: float = 1.0, seed: int = 3) -> tuple[np.ndarray, float]:
     """Linear SVM by dual coordinate descent; the last feature is the bias."""
@@ -205,6 +227,7 @@ def train(texts: list[str], labels: list[int], landmarks: int = 32, rounds: int
         weight = np.where(sign > 0, len(sign) / (2 * n_bad), len(sign) / (2 * max(1, (sign < 0).sum())))
         lead, bias = svm(x, sign, weight)
     model.weights, model.bias = root @ lead, bias
+    model.share_seen()
     d = np.array([(s @ lead).max() for s in sums]) + bias
     model.slope, model.offset = platt(d, y)
     return model
