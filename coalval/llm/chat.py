@@ -4,11 +4,29 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from coalval.llm.common import documents
+from coalval.llm.common import cut, documents
 
-#: Turns of a segment, and rows of a part of a segment in which turns repeat.
-SEGMENT, PART = 64, 256
+#: Turns of a segment, rows of a part of a segment in which turns repeat, and earlier turns shown again before a row.
+SEGMENT, PART, CONTEXT = 64, 256, 16
+
+
+def runs(rows: DataFrame) -> DataFrame:
+    """Rows of segments with over PART rows, with ``part``: runs of PART neighbours by (turn, role, text).
+
+    Equal rows are counted first and ranks come from ranges of the order, so no task has a whole hot segment to sort.
+    The ranges are fixed by a checkpoint: drawn again, they could differ between counts and rows.
+    """
+    by = ["conv_id", "segment"]
+    copies = rows.groupBy(*by, "turn", "role", "text").agg(F.count(F.lit(1)).alias("copies"))
+    ranges = cut(copies.repartitionByRange(*by, "turn", "role", "text").withColumn("range", F.spark_partition_id()))
+    before = ranges.groupBy(*by, "range").agg(F.sum("copies").alias("here"))
+    before = before.select(*by, "range", (F.sum("here").over(Window.partitionBy(*by).orderBy("range")) - F.col("here")).alias("before"))
+    upto = F.sum("copies").over(Window.partitionBy(*by, "range").orderBy("turn", "role", "text").rowsBetween(Window.unboundedPreceding, 0))
+    first = ranges.withColumn("first", upto - F.col("copies")).join(before, [*by, "range"])
+    each = first.withColumn("place", F.explode(F.expr("sequence(before + first, before + first + copies - 1)")))
+    return each.select(*by, "turn", "role", "text", F.expr(f"place div {PART}").alias("part"))
 
 
 def rotate(turns: DataFrame, conv_col: str = "conv_id", turn_col: str = "turn", role_col: str = "role", text_col: str = "text") -> DataFrame:
@@ -17,24 +35,37 @@ def rotate(turns: DataFrame, conv_col: str = "conv_id", turn_col: str = "turn",
 
     The participant's turns are the assistant's, others are users with their names, system turns stay; ``mask`` has
     [start, stop) of the characters that teach: the contents of the assistant's turns. Segments keep a conversation of any
-    length from becoming one row; where turns repeat so that a segment has over PART rows, it is dealt into parts by
-    hash. Order: turn, role, text (ties are equal rows). Null role: ``unknown``; null text: empty; null turn: segment 0,
-    first. System alone is no participant, so a conversation of system turns only has no row. Other columns are not read.
+    length from becoming one row; where turns repeat so that a segment has over PART rows, it is dealt into runs of PART
+    neighbours. A row that is not its conversation's first begins with the CONTEXT turns before it, which don't teach
+    again and aren't in n_turns. Order: turn, role, text (ties are equal rows). Null role: ``unknown``; null text: empty;
+    null turn: segment 0, first. System alone is no participant, so a conversation of system turns only has no row. Other
+    columns are not read.
     """
     rows = turns.select(F.col(conv_col).alias("conv_id"), F.coalesce(F.col(turn_col), F.lit(-1)).cast("long").alias("turn"), F.coalesce(F.col(role_col), F.lit("unknown")).alias("role"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     rows = rows.where(F.col("conv_id").isNotNull()).withColumn("segment", F.expr(f"greatest(turn, 0L) div {SEGMENT}"))
     size = rows.groupBy("conv_id", "segment").agg(F.count(F.lit(1)).alias("n"))
-    rows = rows.join(size, ["conv_id", "segment"]).withColumn("part", F.expr(f"pmod(xxhash64(turn, role, text), CAST(ceil(n / {PART}) AS bigint))"))
-    who = rows.where("role <> 'system'").select("conv_id", F.col("role").alias("perspective")).distinct()
-    seen = rows.join(who, "conv_id")
-    groups = seen.groupBy("conv_id", "perspective", "segment", "part").agg(F.array_sort(F.collect_list(F.struct("turn", "role", "text"))).alias("t"))
-    shown = groups.withColumn("t", F.expr("""transform(t, x -> named_struct('own', x.role = perspective,
-        'head', CASE WHEN x.role = perspective THEN '<|assistant|>\n' WHEN x.role = 'system' THEN '<|system|>\n' ELSE concat('<|user name=', x.role, '|>\n') END, 'body', x.text))"""))
+    turns_of = F.array_sort(F.collect_list(F.struct("turn", "role", "text"))).alias("t")
+    short = rows.join(size.where(f"n <= {PART}"), ["conv_id", "segment"]).groupBy("conv_id", "segment").agg(turns_of)
+    long = runs(rows.join(size.where(f"n > {PART}"), ["conv_id", "segment"])).groupBy("conv_id", "segment", "part").agg(turns_of)
+    parts = short.select("conv_id", "segment", F.lit(0).cast("long").alias("part"), "t").unionByName(long)
+    # only conversations of several rows need the turns before; each of the CONTEXT parts before has a turn at least
+    split = size.groupBy("conv_id").agg((F.count(F.lit(1)) > 1).alias("split"), F.max("n").alias("n")).select("conv_id", F.expr(f"split OR n > {PART}").alias("split"))
+    several = parts.join(split.where("split").select("conv_id"), "conv_id")  # inner, so that the shuffled parts are read again
+    last = f"slice({{0}}, greatest(size({{0}}) - {CONTEXT}, 0) + 1, {CONTEXT})"
+    tails = several.select("conv_id", "segment", "part", F.expr(last.format("t")).alias("tail"))
+    near = Window.partitionBy("conv_id").orderBy("segment", "part").rowsBetween(-CONTEXT, -1)
+    tails = tails.withColumn("earlier", F.flatten(F.collect_list("tail").over(near))).select("conv_id", "segment", "part", F.expr(last.format("earlier")).alias("earlier"))
+    who = rows.where("role <> 'system'").select("conv_id", F.col("role").alias("perspective")).distinct().join(split, "conv_id")
+    alone = parts.join(who.where("NOT split"), "conv_id").withColumn("earlier", F.expr("filter(t, x -> false)"))
+    seen = alone.unionByName(several.join(tails, ["conv_id", "segment", "part"]).join(who.where("split"), "conv_id")).withColumn("n_turns", F.size("t").cast("long"))
+    message = """transform({0}, x -> named_struct('own', {1} AND x.role = perspective,
+        'head', CASE WHEN x.role = perspective THEN '<|assistant|>\n' WHEN x.role = 'system' THEN '<|system|>\n' ELSE concat('<|user name=', x.role, '|>\n') END, 'body', x.text))"""
+    shown = seen.withColumn("t", F.expr(f"concat({message.format('earlier', 'false')}, {message.format('t', 'true')})"))
     tail = "'\n<|end|>\n'"
     # one pass over the turns carries the place and the spans so far
     spans = f"""aggregate(t, named_struct('at', 0, 'out', CAST(array() AS array<struct<start:int,stop:int>>)), (s, x) -> named_struct('at', s.at + length(x.head) + length(x.body) + length({tail}),
         'out', if(x.own, array_append(s.out, named_struct('start', s.at + length(x.head), 'stop', s.at + length(x.head) + length(x.body))), s.out)), s -> s.out)"""
-    return shown.select("conv_id", "perspective", "segment", "part", F.size("t").cast("long").alias("n_turns"), F.expr(f"array_join(transform(t, x -> concat(x.head, x.body, {tail})), '')").alias("text"), F.expr(spans).alias("mask"))
+    return shown.select("conv_id", "perspective", "segment", "part", "n_turns", F.expr(f"array_join(transform(t, x -> concat(x.head, x.body, {tail})), '')").alias("text"), F.expr(spans).alias("mask"))
 
 
 def op6_chat(spark: SparkSession, sf_dir: str) -> DataFrame:

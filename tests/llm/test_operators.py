@@ -156,3 +156,34 @@ def test_warc_and_chat(spark, tmp_path):
     assert set(views) == {"ann", "bob", "unknown"}
     m = views["ann"]["mask"]
     assert [views["ann"]["text"][x["start"] : x["stop"]] for x in m] == ["hi"] and "<|user name=bob|>" in views["ann"]["text"]
+
+
+def test_chat_long(spark):
+    """Over 64 turns, and over 256 rows in one segment: contiguous runs, each turn taught once, earlier turns before."""
+    rng = random.Random(3)
+    data = [(1, t, "ann" if t % 2 else "bob", f"a{t}") for t in range(150)]
+    data += [(2, None if rng.random() < 0.3 else rng.randrange(5), rng.choice(["ann", "bob", "system", None]), rng.choice([None, "", f"b{k % 300}"])) for k in range(700)]
+    data += [(3, 0, "ann", "same")] * 300 + [(4, 1, "ann", "x"), (4, 70, "bob", "y")]
+    turns = spark.createDataFrame(data, "conv_id long, turn long, role string, text string").repartition(3)
+    want = {}
+    for conv in (1, 2, 3, 4):
+        own = sorted((-1 if t is None else t, r or "unknown", x or "") for c, t, r, x in data if c == conv)
+        keys, seen = [], {}
+        for t, _, _ in own:
+            segment = max(t, 0) // chat.SEGMENT
+            size = sum(max(u, 0) // chat.SEGMENT == segment for u, _, _ in own)
+            keys.append((segment, seen.get(segment, 0) // chat.PART if size > chat.PART else 0))
+            seen[segment] = seen.get(segment, 0) + 1
+        for who in {r for _, r, _ in own} - {"system"}:
+            for key in set(keys):
+                start, stop = keys.index(key), len(keys) - keys[::-1].index(key)
+                text, mask = "", []
+                for k in range(max(0, start - chat.CONTEXT), stop):
+                    _, r, x = own[k]
+                    text += "<|assistant|>\n" if r == who else "<|system|>\n" if r == "system" else f"<|user name={r}|>\n"
+                    if r == who and k >= start:
+                        mask.append((len(text), len(text) + len(x)))
+                    text += x + "\n<|end|>\n"
+                want[conv, who, *key] = (stop - start, text, mask)
+    out = {(r["conv_id"], r["perspective"], r["segment"], r["part"]): (r["n_turns"], r["text"], [tuple(m) for m in r["mask"]]) for r in chat.rotate(turns).collect()}
+    assert out == want
