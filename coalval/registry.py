@@ -127,9 +127,9 @@ add("axiom_efficiency", lambda s, d: rounded(exact.check_axioms(exact.exact_by_s
 AIRPORT = "SELECT CAST(row_number() OVER (ORDER BY p_retailprice, p_partkey) AS INTEGER) AS player FROM part ORDER BY p_retailprice, p_partkey LIMIT 200"
 
 
-def airport_exact(spark: SparkSession, sf: str, f: tuple, off_ties: float = 0.0) -> DataFrame:
+def airport_exact(spark: SparkSession, sf: str, f: tuple, off_ties: float = 0.0, n: int = 200) -> DataFrame:
     """``off_ties`` moves powers of two away from the ties of rounding."""
-    phi = exact.airport_values(workloads.airport_players(spark, sf, 200), family(200, *f))
+    phi = exact.airport_values(workloads.airport_players(spark, sf, n), family(n, *f))
     return rounded(phi.withColumn("phi", F.col("phi") + F.lit(off_ties)), "phi")
 
 
@@ -137,6 +137,11 @@ add("airport_shapley", lambda s, d: airport_exact(s, d, FAMILIES["shapley"]), f"
 add("airport_equal", lambda s, d: airport_exact(s, d, FAMILIES["equal"], 3e-10), f"SELECT player, round(sum(pow(2.0::DOUBLE, player - 200)) OVER (ORDER BY player) + 3e-10, 8) AS phi FROM ({AIRPORT})")
 
 
+# the workload's 1,000 players; the queries above have the first 200, as their SQL
+for _x in ("shapley", "equal"):
+    add(f"airport1000_{_x}", lambda s, d, f=FAMILIES[_x]: airport_exact(s, d, f, n=workloads.airport_size(s, d)))
+
+
 def voting_exact(spark: SparkSession, sf: str) -> DataFrame:
     phi = exact.voting_values(workloads.vote51_weights(spark, sf), SizeWeights.shapley(51))
     return rounded(spark.createDataFrame(list(enumerate(phi, 1)), "player int, phi double"), "phi")
@@ -191,8 +196,18 @@ def final(df: DataFrame) -> DataFrame:
     return rounded(df.select("player", "phi", "cells_filled"), "phi")
 
 
-def airport_game(spark: SparkSession, sf: str) -> games.Game:
-    return games.largest("airport", games.numbers(workloads.airport_players(spark, sf, 200).withColumn("weight", F.col("cost"))))
+def airport_game(spark: SparkSession, sf: str, n: int = 200) -> games.Game:
+    return games.largest("airport", games.numbers(workloads.airport_players(spark, sf, n).withColumn("weight", F.col("cost"))))
+
+
+def airport1000(spark: SparkSession, sf: str, method: str) -> DataFrame:
+    """All players of the workload, with as many draws a player as the game of 200."""
+    game = airport_game(spark, sf, workloads.airport_size(spark, sf))
+    return final(getattr(estimators, method)(spark, game, SizeWeights.shapley(game.n), max(4000, 20 * game.n)))
+
+
+for _x in ("pooled", "static_strat", "after_strat", "before_strat"):
+    add(f"{_x.split('_')[0]}_airport1000", lambda s, d, x=_x: airport1000(s, d, x))
 
 
 for _game, _n, _m, _make, _u, _pl in (("vote_nation", NATIONS, M, workloads.vote_nation, VOTE_U, VOTE_W), ("airport", 200, 4000, airport_game, AIR_U, AIR_P)):
@@ -247,38 +262,40 @@ add("paired_kernel_ls_vote", lambda s, d: phi_only(baselines.kernel_ls(s, worklo
 # ---------------------------------------------------------------- measures
 
 
-def airport_runs(spark: SparkSession, sf: str, method: str, m: int = 2000, runs: int = 20) -> DataFrame:
-    """Estimates of the airport game with its first 25 parts, ``runs`` at once."""
-    game = games.largest("airport25", [float(i) for i in range(1, 26)])
-    return getattr(estimators, method)(spark, game, SizeWeights.shapley(25), m, runs=runs)
+def airport_runs(spark: SparkSession, sf: str, method: str, m: int = 2000, runs: int = 20, full: bool = False) -> DataFrame:
+    """Estimates of the airport game, ``runs`` at once: the costs 1..25 without a table, or (``full``) the workload's players."""
+    game = airport_game(spark, sf, workloads.airport_size(spark, sf)) if full else games.largest("airport25", [float(i) for i in range(1, 26)])
+    return getattr(estimators, method)(spark, game, SizeWeights.shapley(game.n), m, runs=runs)
 
 
-def airport_truth(spark: SparkSession) -> DataFrame:
+def airport_truth(spark: SparkSession, sf: str = "", full: bool = False) -> DataFrame:
+    if full:
+        n = workloads.airport_size(spark, sf)
+        return exact.airport_values(workloads.airport_players(spark, sf, n), SizeWeights.shapley(n))
     return exact.airport_values(spark.range(1, 26).select(F.col("id").cast("int").alias("player"), F.col("id").cast("double").alias("cost")), SizeWeights.shapley(25))
 
 
-def rmse_ci_runs(spark: SparkSession, sf: str) -> DataFrame:
+def rmse_ci_runs(spark: SparkSession, sf: str, full: bool = False) -> DataFrame:
     """The methods' RMSE over 20 runs with its 95 % interval, in the shape of the published table."""
     out = None
     for method in ("pooled", "static_strat", "after_strat", "before_strat"):
-        one = measures.rmse_ci(airport_runs(spark, sf, method), airport_truth(spark)).select(F.lit(method).alias("method"), "*")
+        one = measures.rmse_ci(airport_runs(spark, sf, method, full=full), airport_truth(spark, sf, full)).select(F.lit(method).alias("method"), "*")
         out = one if out is None else out.unionByName(one)
     return out
 
 
-add("rmse_ci_runs", rmse_ci_runs)
-add("bias_runs", lambda s, d: measures.bias(airport_runs(s, d, "after_strat"), airport_truth(s)))
-
-
-def error_slope(spark: SparkSession, sf: str) -> DataFrame:
+def error_slope(spark: SparkSession, sf: str, full: bool = False) -> DataFrame:
     curve = None
     for m in (250, 1000, 4000):
-        one = measures.rmse(airport_runs(spark, sf, "pooled", m, 5), airport_truth(spark)).select(F.lit(float(m)).alias("m"), "rmse")
+        one = measures.rmse(airport_runs(spark, sf, "pooled", m, 5, full), airport_truth(spark, sf, full)).select(F.lit(float(m)).alias("m"), "rmse")
         curve = one if curve is None else curve.unionByName(one)
     return measures.error_slope(curve)
 
 
-add("error_slope", error_slope)
+for _end, _full in (("", False), ("_airport1000", True)):
+    add(f"rmse_ci_runs{_end}", lambda s, d, full=_full: rmse_ci_runs(s, d, full))
+    add(f"bias_runs{_end}", lambda s, d, full=_full: measures.bias(airport_runs(s, d, "after_strat", full=full), airport_truth(s, d, full)))
+    add(f"error_slope{_end}", lambda s, d, full=_full: error_slope(s, d, full))
 add("required_samples", lambda s, d: rounded(s.createDataFrame([(k, float(measures.required_samples(k, 0.1, 0.05, 1.0, 51))) for k in ("normal", "chebyshev", "hoeffding")], "bound string, m double"), "m", digits=4),
     "SELECT 'chebyshev' AS bound, 8000.0::DOUBLE AS m UNION ALL SELECT 'hoeffding', round(2 * 51 / 0.01::DOUBLE * ln(4 * 51 / 0.05), 4) UNION ALL SELECT 'normal', round(pow(2 * 1.959963984540054::DOUBLE / 0.1, 2), 4)")
 add("method_catalog", lambda s, d: measures.method_catalog(s))

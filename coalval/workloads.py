@@ -32,6 +32,11 @@ def vote51_weights(spark: SparkSession, sf: str) -> list[int]:
     return [r["n"] for r in top.collect()]
 
 
+def airport_size(spark: SparkSession, sf: str) -> int:
+    """Players of the airport workload: 1,000, or all parts of a smaller table."""
+    return min(1000, table(spark, sf, "part").count())
+
+
 def airport_players(spark: SparkSession, sf: str, n: int) -> DataFrame:
     rows = table(spark, sf, "part").select("p_retailprice", "p_partkey").orderBy("p_retailprice", "p_partkey").limit(n)
     return rows.withColumn("player", F.row_number().over(Window.orderBy("p_retailprice", "p_partkey"))).withColumn("cost", F.col("player").cast("double"))
