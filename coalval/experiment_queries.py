@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from coalval import estimators, exact, experiments, games, learning, workloads
-from coalval.registry import FAMILIES, M, NATIONS, VOTE_W, add, draws_sql, p_sql, rounded
+from coalval.registry import FAMILIES, M, NATIONS, VOTE_W, add, airport_game, draws_sql, p_sql, rounded
 from coalval.strata import optimal_bands
 from coalval.weights import SizeWeights, family
 from coalval.workloads import table
@@ -64,32 +64,60 @@ def voting(spark: SparkSession, sf: str, p: SizeWeights) -> tuple[games.Game, Da
     return games.quorum("vote51", [float(x) for x in w]), spark.createDataFrame(list(enumerate(exact.voting_values(w, p), 1)), "player int, phi double")
 
 
-def error_curve(spark: SparkSession, sf: str, kind: str) -> DataFrame:
-    """RMSE against the budget on the games with closed forms: eight methods under Shapley, four otherwise."""
+def airport(spark: SparkSession, sf: str, p: SizeWeights) -> tuple[games.Game, DataFrame]:
+    return airport_game(spark, sf, p.n), exact.airport_values(workloads.airport_players(spark, sf, p.n), p)
+
+
+#: The registered queries have this share of the published draws (600,000 a run); runs, tasks and players are not scaled.
+SCALE, PUBLISHED_M, RUNS = 1 / 500, 600_000, 20
+#: A benchmark by sampling has so many times the draws of the largest budget that it judges.
+TRUTH = 100
+TASKS = ("airport", "vote51", "lang_svm", "quality_svm")
+
+
+def judged(spark: SparkSession, sf: str, task: str, kind: str, truth_m: int) -> tuple[games.Game, SizeWeights, DataFrame]:
+    """A task's game, weights and benchmark values: in closed form, or from ``truth_m`` draws of another seed, fixed once."""
+    if task in ("airport", "vote51"):
+        p = family(workloads.airport_size(spark, sf) if task == "airport" else len(workloads.vote51_weights(spark, sf)), *FAMILIES[kind])
+        game, truth = (airport if task == "airport" else voting)(spark, sf, p)
+    else:
+        game = game_of(spark, sf, task)
+        p = family(game.n, *FAMILIES[kind])
+        truth = spark.createDataFrame(experiments.reference(spark, game, p, truth_m).collect(), "player int, phi double")  # one row a player
+    return game, p, truth
+
+
+def error_curve(spark: SparkSession, sf: str, kind: str, budgets: tuple[int, ...] = (PUBLISHED_M // 4, PUBLISHED_M), runs: int = RUNS, tasks: tuple[str, ...] = TASKS, truth: int = TRUTH) -> DataFrame:
+    """RMSE against the budget on the four tasks: eight methods under Shapley, four otherwise."""
     methods = [*experiments.METHODS, *(experiments.SHAPLEY_ONLY if kind == "shapley" else ())]
-    air, vote = family(25, *FAMILIES[kind]), family(51, *FAMILIES[kind])
-    return experiments.union([experiments.curve(spark, *pair[:1], p, *pair[1:], methods, [500, 2000], 3) for p, pair in ((air, small_airport(spark, air)), (vote, voting(spark, sf, vote)))])
+    out = []
+    for task in tasks:
+        game, p, values = judged(spark, sf, task, kind, truth * max(budgets))
+        out.append(experiments.curve(spark, game, p, values, methods, list(budgets), runs))
+    return experiments.union(out)
 
 
 for _kind in ("shapley", "equal", "beta22"):
-    add(f"rmse_curve_{_kind}", lambda s, d, k=_kind: error_curve(s, d, k))
+    add(f"rmse_curve_{_kind}", lambda s, d, k=_kind: error_curve(s, d, k, (int(PUBLISHED_M * SCALE / 4), int(PUBLISHED_M * SCALE))))
 
 
-def extreme_beta(spark: SparkSession, sf: str) -> DataFrame:
+def extreme_beta(spark: SparkSession, sf: str, m: int = PUBLISHED_M, runs: int = RUNS, tasks: tuple[str, ...] = ("quality_svm", "airport", "vote51"), truth: int = TRUTH) -> DataFrame:
+    """RMSE of the four methods at the four extreme settings, on the figure's task and on two with closed forms."""
     out = []
-    for name in ("beta41", "beta14", "beta_q1", "beta_1q"):
-        p = family(51, *FAMILIES[name])
-        out.append(experiments.curve(spark, *voting(spark, sf, p)[:1], p, voting(spark, sf, p)[1], list(experiments.METHODS), [2000], 3).withColumn("family", F.lit(name)))
+    for task in tasks:
+        for name in ("beta41", "beta14", "beta_q1", "beta_1q"):
+            game, p, values = judged(spark, sf, task, name, truth * m)
+            out.append(experiments.curve(spark, game, p, values, list(experiments.METHODS), [m], runs).withColumn("family", F.lit(name)))
     return experiments.union(out)
 
 
-add("rmse_extreme_beta", extreme_beta)
-add("published_table_quality_svm", lambda s, d: _published(s, d))
+add("rmse_extreme_beta", lambda s, d: extreme_beta(s, d, int(PUBLISHED_M * SCALE)))
+add("published_table_quality_svm", lambda s, d: _published(s, d, int(PUBLISHED_M * SCALE)))
 
 
-def _published(spark: SparkSession, sf: str, m: int = 1200, runs: int = 3, truth_m: int = 6000) -> DataFrame:
-    game = game_of(spark, sf, "quality_svm")
-    return experiments.published_table(spark, game, {k: family(game.n, *FAMILIES[k]) for k in ("shapley", "equal", "beta22")}, m, runs, truth_m)
+def _published(spark: SparkSession, sf: str, m: int = PUBLISHED_M, runs: int = RUNS, truth_m: int | None = None, name: str = "quality_svm") -> DataFrame:
+    game = game_of(spark, sf, name)
+    return experiments.published_table(spark, game, {k: family(game.n, *FAMILIES[k]) for k in ("shapley", "equal", "beta22")}, m, runs, truth_m or TRUTH * m)
 
 
 def _target(spark: SparkSession, sf: str) -> DataFrame:
