@@ -1,9 +1,12 @@
-"""Byte-level deduplication of repeated strings with longest-previous-factor arrays.
+"""Byte-level deduplication of repeated strings by suffix order.
 
 A suffix array of the whole corpus fits no machine. Strings of 100 bytes that are equal share a minimiser, so runs of
-windows meet in buckets; each bucket builds a suffix array of its distinct runs in (document, place) order, and from it
-the longest-previous-factor array: the previous and the next smaller position in suffix order are the only
-candidates for the longest earlier match.
+windows meet in buckets; each bucket ranks the suffixes of its runs in (document, place) order.
+
+``previous_factors`` is the longest-previous-factor array by its definition: the previous and the next smaller position in
+suffix order are the only candidates for the longest earlier match. The query doesn't build it: it only asks which
+factors are at least a window long, which ``reaches`` reads off equal ranks in a seventh of the time (README). A test
+holds the two to the same places.
 """
 
 from __future__ import annotations
@@ -109,7 +112,7 @@ def reaches(data: np.ndarray, depth: int) -> np.ndarray:
 
 
 def later_byte_windows(runs: Runs, window: int) -> np.ndarray:
-    """Windows of a bucket that start earlier, from the factor arrays of its runs."""
+    """Windows of a bucket that start earlier: places of its runs whose longest previous factor reaches a window."""
     order = np.argsort(runs.print, kind="stable")
     size = np.fromiter(map(len, runs.data), np.int64, len(runs.data))[order]
     first_of = np.flatnonzero(np.diff(runs.print[order], prepend=runs.print[order[0]] ^ np.uint32(1)))

@@ -187,3 +187,15 @@ def test_chat_long(spark):
                 want[conv, who, *key] = (stop - start, text, mask)
     out = {(r["conv_id"], r["perspective"], r["segment"], r["part"]): (r["n_turns"], r["text"], [tuple(m) for m in r["mask"]]) for r in chat.rotate(turns).collect()}
     assert out == want
+
+
+def test_suffix_ranks_reach_what_factors_reach():
+    rng = np.random.default_rng(4)
+    for letters in (1, 2, 3):
+        size = rng.integers(1, 40, 12)
+        data = np.concatenate([np.append(rng.integers(0, letters, n), 256) for n in size])
+        stop = np.repeat(np.cumsum(size + 1) - 1, size + 1)
+        for depth in (1, 4, 9):
+            inside = stop - np.arange(len(data)) >= depth  # windows that end within their run
+            late = suffix_dedup.previous_factors(data, depth)[0] >= depth
+            assert (late == suffix_dedup.reaches(data, depth))[inside].all()
