@@ -199,3 +199,18 @@ def test_suffix_ranks_reach_what_factors_reach():
             inside = stop - np.arange(len(data)) >= depth  # windows that end within their run
             late = suffix_dedup.previous_factors(data, depth)[0] >= depth
             assert (late == suffix_dedup.reaches(data, depth))[inside].all()
+
+
+def test_exact_dedup_null_and_repeated_ids(spark, tmp_path):
+    data = [(1, "a"), (1, "a"), (2, "a"), (2, "a"), (2, "b"), (1, "c"), (None, "a"), (None, "a"), (3, "d"), (3, "d")]
+    docs = spark.createDataFrame(data, "doc_id long, text string")
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    out = exact_dedup.op1_exact_dedup(spark, str(tmp_path)).collect()
+    sha = {hashlib.sha256(t.encode()).hexdigest(): t for t in "abcd"}
+    rows_out = sorted(((r["doc_id"] or 0, sha[r["text_sha256"]], r["keep_id"] or 0, r["group_size"], r["kept"]) for r in out))
+    assert rows_out == [(0, "a", 0, 1, True)] * 2 + [(1, "a", 2, 4, False)] * 2 + [(1, "c", 1, 1, True), (2, "a", 2, 4, False), (2, "a", 2, 4, True), (2, "b", 2, 1, True), (3, "d", 3, 2, False), (3, "d", 3, 2, True)]
+    assert exact_dedup.exact_dedup(docs).count() == len(data)
+    left = sorted((r["doc_id"] or 0, r["text"]) for r in exact_dedup.drop_copies(docs).collect())
+    assert left == [(0, "a"), (0, "a"), (1, "c"), (2, "a"), (2, "b"), (3, "d")]
+    clash = docs.selectExpr("doc_id", "'k' AS kept", "text", "7 AS keep_id")
+    assert exact_dedup.drop_copies(clash).columns == clash.columns and {(r["kept"], r["keep_id"]) for r in exact_dedup.drop_copies(clash).collect()} == {("k", 7)}
