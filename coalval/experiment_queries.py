@@ -120,16 +120,28 @@ def _published(spark: SparkSession, sf: str, m: int = PUBLISHED_M, runs: int = R
     return experiments.published_table(spark, game, {k: family(game.n, *FAMILIES[k]) for k in ("shapley", "equal", "beta22")}, m, runs, truth_m or TRUTH * m)
 
 
+#: First budget and doublings of time_to_target: up to 250 * 2^12, over a million draws, before a method counts as not there.
+LADDER = (250, 12)
+
+
 def _target(spark: SparkSession, sf: str) -> DataFrame:
     p = SizeWeights.shapley(25)
     game, truth = small_airport(spark, p)
-    return experiments.time_to_target(spark, game, p, truth, [*experiments.METHODS, *experiments.SHAPLEY_ONLY], 0.3, 500, 2)
+    return experiments.time_to_target(spark, game, p, truth, [*experiments.METHODS, *experiments.SHAPLEY_ONLY], 0.3, LADDER[0], LADDER[1])
 
 
 add("time_to_target_airport25", _target)
 add("state_curve_vote", lambda s, d: experiments.state_curve(s, workloads.vote_nation(s, d), SizeWeights.shapley(NATIONS), [250, 1000, 4000]))
 add("replicate_errors_vote", lambda s, d: rounded(experiments.replicate_errors(s, workloads.vote_nation(s, d), SizeWeights.shapley(NATIONS), M), "phi", "se"))
-add("until_vote", lambda s, d: rounded(experiments.until(s, workloads.vote_nation(s, d), SizeWeights.shapley(NATIONS), 0.05)[0].select("player", "phi"), "phi"))
+
+
+def until_vote(spark: SparkSession, sf: str) -> DataFrame:
+    """Values, the draws they took, and whether the half widths came down to the target before the cap of rounds."""
+    values, total, reached = experiments.until(spark, workloads.vote_nation(spark, sf), SizeWeights.shapley(NATIONS), 0.05)
+    return rounded(values.select("player", "phi", F.lit(total).alias("draws"), F.lit(reached).alias("reached")), "phi")
+
+
+add("until_vote", until_vote)
 
 
 def _pilot(spark: SparkSession, sf: str) -> DataFrame:

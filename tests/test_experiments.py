@@ -56,6 +56,18 @@ def test_small_curve(spark):
     assert len(out) == 8 and {r["game"] for r in out} == {"vote51", "lang_svm"} and all(r["runs"] == 2 for r in out)
 
 
+def test_until_vote_says_if_it_got_there(spark, monkeypatch):
+    values = spark.createDataFrame([(1, 0.5)], "player int, phi double")
+    monkeypatch.setattr(experiments, "until", lambda *a, **b: (values, 16_000, False))
+    assert [tuple(r) for r in eq_query("until_vote")(spark, SF).collect()] == [(1, 0.5, 16_000, False)]
+
+
+def test_ladder_reaches_16000_draws_and_more(spark, monkeypatch):
+    monkeypatch.setattr(experiments, "time_to_target", lambda s, g, p, truth, methods, target, start, doublings: (start, doublings))
+    start, doublings = eq_query("time_to_target_airport25")(spark, SF)
+    assert start <= 250 and start * 2**doublings > 16_000
+
+
 def eq_query(name):
     from coalval.registry import QUERIES
 
