@@ -31,7 +31,7 @@ def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [("language_id", identify), ("exact_dedup", drop_copies), ("near_dedup", drop_near_copies), ("decontaminate", decontaminated), ("bpe", tokens)]
 
-#: Learned languages and token merges are beyond SQL; tests hold run() against a brute-force version.
+#: Learned languages and token merges are beyond SQL. No test holds run() against a brute-force version yet.
 ORACLE_SQL = None
 
 
