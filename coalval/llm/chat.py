@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from coalval.llm.common import cut, documents
+from coalval.llm.common import Settled, documents
 
 #: Turns of a segment, rows of a part of a segment in which turns repeat, and earlier turns shown again before a row.
 SEGMENT, PART, CONTEXT = 64, 256, 16
@@ -20,7 +20,7 @@ def runs(rows: DataFrame) -> DataFrame:
     """
     by = ["conv_id", "segment"]
     copies = rows.groupBy(*by, "turn", "role", "text").agg(F.count(F.lit(1)).alias("copies"))
-    ranges = cut(copies.repartitionByRange(*by, "turn", "role", "text").withColumn("range", F.spark_partition_id()))
+    ranges = Settled(rows.sparkSession)(copies.repartitionByRange(*by, "turn", "role", "text").withColumn("range", F.spark_partition_id()))
     before = ranges.groupBy(*by, "range").agg(F.sum("copies").alias("here"))
     before = before.select(*by, "range", (F.sum("here").over(Window.partitionBy(*by).orderBy("range")) - F.col("here")).alias("before"))
     upto = F.sum("copies").over(Window.partitionBy(*by, "range").orderBy("turn", "role", "text").rowsBetween(Window.unboundedPreceding, 0))

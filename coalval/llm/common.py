@@ -1,10 +1,10 @@
-"""Shared pieces: plan size, checkpoints, Arrow chunks, vectorised rolling hashes, removal of spans."""
+"""Shared pieces: plan size, settled tables, Arrow chunks, vectorised rolling hashes, removal of spans."""
 
 from __future__ import annotations
 
 import hashlib
-import os
 import tempfile
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -27,25 +27,68 @@ def plan_bytes(df: DataFrame) -> int:
     return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
-def buckets_for(df: DataFrame, growth: float, target: int = 16 << 20) -> int:
-    """Shuffle buckets so that one holds about ``target`` bytes of ``growth`` times the input."""
+def buckets_for(df: DataFrame, growth: float, target: int = 16 << 20, text: str = "text") -> int:
+    """Shuffle buckets so that one holds about ``target`` bytes of ``growth`` times the input, at any size of the input."""
     at_least = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions", "200"))
     size = plan_bytes(df)
-    if size > 1 << 55:  # Catalyst doesn't know (rows in memory, checkpoints): go by the session's setting
-        return at_least
+    if size > 1 << 55:  # Catalyst doesn't know (an RDD's rows, a checkpoint): the texts are measured
+        size = df.agg(F.sum(F.octet_length(text))).first()[0] or 0
     return int(max(at_least, min(size * growth // target + 1, 1 << 24)))
 
 
-def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """The shared folder is spark.checkpoint.dir; only where that is unset (tests) a local one is made."""
-    if spark.conf.get("spark.checkpoint.dir", None) is None and spark.sparkContext.getCheckpointDir() is None:
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="coalval-checkpoint-"))
-
+# ---------------------------------------------------------------- settled tables
+
+#: Runtime setting that frees the shuffle files of an SQL execution when it ends (Spark 4).
+FREE = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """A folder of this application in spark.checkpoint.dir, gone when the application ends. Only where that setting is
+    missing (tests) a local folder is made."""
+    top = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if top is None:
+        top = "file://" + tempfile.mkdtemp(prefix="coalval-")
+        spark.sparkContext.setCheckpointDir(top)
+    path = f"{top}/settled-{spark.sparkContext.applicationId}"
+    _path(spark, path)[1].deleteOnExit(_path(spark, path)[0])
+    return path
+
+
+def _path(spark: SparkSession, name: str) -> tuple:
+    sc = spark.sparkContext
+    path = sc._jvm.org.apache.hadoop.fs.Path(name)
+    return path, path.getFileSystem(sc._jsc.hadoopConfiguration())
+
+
+class Settled:
+    """Tables written once to the shared folder, so that lost executors cost no lineage, and dropped as soon as they are
+    used up. The shuffles that made a table are freed when it stands."""
+
+    def __init__(self, spark: SparkSession) -> None:
+        self.spark, self.paths = spark, {}
+
+    def __call__(self, df: DataFrame, *used: DataFrame) -> DataFrame:
+        """``df`` as a table; the tables ``used`` go."""
+        path = f"{shared_folder(self.spark)}/{uuid.uuid4().hex}"
+        conf = self.spark.conf
+        before = conf.get(FREE, None)
+        try:
+            if before is not None:
+                conf.set(FREE, "true")
+            df.write.option("compression", "zstd").parquet(path)
+        finally:
+            if before is not None:
+                conf.set(FREE, before)
+        out = self.spark.read.schema(df.schema).parquet(path)
+        self.paths[id(out)] = (out, path)
+        self.drop(*used)
+        return out
 
-def cut(df: DataFrame) -> DataFrame:
-    """Cut lineage through a reliable (shared) checkpoint, which survives lost executors."""
-    ensure_checkpoint_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+    def drop(self, *tables: DataFrame) -> None:
+        for t in tables:
+            if id(t) in self.paths:
+                path, files = _path(self.spark, self.paths.pop(id(t))[1])
+                files.delete(path, True)
 
 
 # ---------------------------------------------------------------- Arrow
@@ -179,7 +222,3 @@ def span_arrays(batch: pa.RecordBatch, i: int) -> tuple[np.ndarray, np.ndarray]:
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
     v = s[i].values
     return np.asarray(v.field("start")).astype(np.int64), np.asarray(v.field("stop")).astype(np.int64)
-
-
-def import_root() -> str:
-    return os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))

@@ -20,42 +20,24 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coalval.llm.common import ROLLING, U64, buckets_for, cut, documents, mix, text_slices, texts_of
+from coalval.llm.common import U64, Settled, buckets_for, documents, mix, text_slices, texts_of
 from coalval.llm.components import components
+from coalval.llm.shingles import exact_sets, hashed_sets
 from coalval.shipping import map_arrow
 
-FLUSH = 4 << 20
+FLUSH = 3 << 20
 #: Documents with one signature up to which all their pairs are candidates at once; larger groups go by leaders.
 SMALL = 12
 #: Cells of a profile, and members of a block, in the filter of large groups.
 CELLS, BLOCK = 128, 256
+#: Partitions of the domain that refine large groups one after another, and partners of a document in one task.
+LEVELS, CHUNK = 3, 256
 SUBSETS = ((0, 1), (1, 2), (0, 2))
-#: Kinds of rows of the signature stage.
-PAIR, SAME, MEMBER = 0, 1, 2
-RAW_FIELDS = "kind int, a long, b long"
-RAW = pa.schema([("kind", pa.int32()), ("a", pa.int64()), ("b", pa.int64())])
-
-
-def shingle_sets(texts: list[bytes], k: int) -> list[np.ndarray]:
-    """Sorted distinct 64-bit hashes of each text's shingles of k words (fewer words: one shingle; none: empty)."""
-    words = [t.lower().split() for t in texts]
-    count = np.fromiter(map(len, words), np.int64, len(words))
-    none = np.zeros(0, U64)
-    if not count.sum():
-        return [none] * len(texts)
-    data = np.frombuffer(b" ".join([b" ".join(w) for w in words if w]) + b" ", np.uint8)
-    ends = np.flatnonzero(data == 32)
-    starts = np.concatenate([[0], ends[:-1] + 1])
-    prefix = ROLLING.prefix(mix(ROLLING.spans(ROLLING.prefix(data), starts, ends)))
-    wins = mix(ROLLING.windows(prefix, k))
-    base = np.cumsum(count) - count
-    out = []
-    for b, n in zip(base.tolist(), count.tolist(), strict=True):
-        if n >= k:
-            out.append(np.unique(wins[b : b + n - k + 1]))
-        else:
-            out.append(mix(ROLLING.spans(prefix, np.array([b]), np.array([b + n]))) if n else none)
-    return out
+#: Kinds of rows of the signature stage: candidate pair (a, b); equal sets (first, other); member b of large group a; set a
+#: with its size and profile.
+PAIR, SAME, MEMBER, SET = 0, 1, 2, 3
+RAW = pa.schema([("kind", pa.int32()), ("a", pa.int64()), ("b", pa.int64()), ("n", pa.int64()), ("profile", pa.binary())])
+RAW_FIELDS = "kind int, a long, b long, n long, profile binary"
 
 
 @lru_cache(maxsize=None)
@@ -127,8 +109,18 @@ def _tags(size: int, percent: int) -> tuple[tuple[int, int, int], ...]:
     return tuple(tags(size, percent))
 
 
-def raw_batch(kind: int, a: np.ndarray, b: np.ndarray) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(np.full(len(a), kind, np.int32)), pa.array(np.asarray(a, np.int64)), pa.array(np.asarray(b, np.int64))], schema=RAW)
+def raw_batch(kind: int, a: np.ndarray, b: np.ndarray, n: np.ndarray | None = None, profile: np.ndarray | None = None) -> pa.RecordBatch:
+    size = len(a)
+    more = [pa.nulls(size, pa.int64()), pa.nulls(size, pa.binary())] if n is None else [pa.array(n), pa.array([x.tobytes() for x in profile], pa.binary())]
+    return pa.RecordBatch.from_arrays([pa.array(np.full(size, kind, np.int32)), pa.array(np.asarray(a, np.int64)), pa.array(np.asarray(b, np.int64)), *more], schema=RAW)
+
+
+def profiles(sets: list[np.ndarray]) -> np.ndarray:
+    """How many elements of each set fall into each of CELLS cells, one byte each (255: or more)."""
+    if not any(map(len, sets)):
+        return np.zeros((len(sets), CELLS), np.uint8)
+    cell = np.concatenate([(s >> U64(9)).astype(np.int64) % CELLS for s in sets]) + np.repeat(np.arange(len(sets)) * CELLS, [len(s) for s in sets])
+    return np.minimum(np.bincount(cell, minlength=CELLS * len(sets)), 255).astype(np.uint8).reshape(-1, CELLS)
 
 
 def groups_of(sig: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -139,70 +131,74 @@ def groups_of(sig: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     return sig, doc, head, np.diff(head, append=len(sig))
 
 
-def pack(sig: np.ndarray, doc: np.ndarray, hot: np.ndarray, extra: np.ndarray) -> bytes:
-    order = np.lexsort((sig, doc))
-    head = np.array([len(sig), len(extra)], np.int64)
-    parts = [head, np.diff(doc[order], prepend=0), sig[order], hot[order].astype(np.uint8), np.ascontiguousarray(extra)]
-    return zstandard.ZstdCompressor(level=1).compress(b"".join(p.tobytes() for p in parts))
+def pack(*columns: np.ndarray) -> bytes:
+    head = np.array([len(c) for c in columns], np.int64)
+    return zstandard.ZstdCompressor(level=1).compress(b"".join(np.ascontiguousarray(c).tobytes() for c in (head, *columns)))
 
 
-def unpack(blob: bytes) -> tuple[np.ndarray, ...]:
-    raw = zstandard.ZstdDecompressor().decompress(blob)
-    n, m = np.frombuffer(raw, np.int64, 2).tolist()
-    doc = np.cumsum(np.frombuffer(raw, np.int64, n, 16))
-    sig = np.frombuffer(raw, np.uint32, n, 16 + 8 * n)
-    hot = np.frombuffer(raw, np.uint8, n, 16 + 12 * n).astype(bool)
-    return sig, doc, hot, np.frombuffer(raw, np.int64, 3 * m, 16 + 13 * n).reshape(m, 3)
+#: Columns of a blob and their widths: signatures (low bits, document, hot); members of large groups; sets with name, size, profile.
+BLOB = ((np.uint32, 1), (np.int64, 1), (np.uint8, 1), (np.int64, 2), (np.int64, 1), (np.uint64, 2), (np.int64, 1), (np.uint8, CELLS))
+
+
+def unpack(blob: bytes) -> list[np.ndarray]:
+    raw, at, out = zstandard.ZstdDecompressor().decompress(blob), 8 * len(BLOB), []
+    for (kind, width), n in zip(BLOB, np.frombuffer(raw, np.int64, len(BLOB)).tolist(), strict=True):
+        x = np.frombuffer(raw, kind, n * width, at)
+        out.append(x.reshape(n, width) if width > 1 else x)
+        at += x.nbytes
+    return out
 
 
-def candidate_rows(docs: DataFrame, shingle: int, percent: int) -> DataFrame:
-    """Rows of the signature stage: candidate pairs, equal sets, members of large groups. One shuffle of blobs.
+def candidate_rows(docs: DataFrame, shingle: int, percent: int, seed: int = 0) -> DataFrame:
+    """Rows of the signature stage (kinds above), one shuffle of blobs. ``seed`` deals the domain anew.
 
     Before it, equal sets of a flush collapse into the smallest id, and a signature that many sets of a flush share
-    sends one of them; the others are reported as members of a large group at once.
+    sends one of them; the others are reported as members of a large group at once. So a bucket gets a signature that
+    a third of all rows share no more than once from a flush.
     """
-    buckets = buckets_for(docs, 4)
+    buckets = buckets_for(docs, 4, text="body")
 
     def forward(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids = np.asarray(batch.column(0)).astype(np.int64)
             for start, stop in text_slices(batch, batch.schema.names[1], FLUSH):
-                own = ids[start:stop]
-                order = np.argsort(own, kind="stable")
-                own = own[order]
+                order = np.argsort(ids[start:stop], kind="stable")
+                own = ids[start:stop][order]
                 texts = texts_of(batch, batch.schema.names[1], start, stop)
-                sets = shingle_sets([texts[i] for i in order], shingle)
-                extra = [np.zeros((0, 3), np.int64)]
+                sets, names = hashed_sets([texts[i] for i in order], shingle)
+                size_of = np.fromiter(map(len, sets), np.int64, len(sets))
+                profile = profiles(sets)
+                # the name of an empty set is its id, so that no two are equal
+                name = np.frombuffer(b"".join(x or int(i).to_bytes(16, "little", signed=True) for x, i in zip(names, own.tolist(), strict=True)), U64).reshape(-1, 2)
                 first: dict[bytes, int] = {}
-                lead = [first.setdefault(s.tobytes(), i) if len(s) else i for i, s in enumerate(sets)]
-                late = [i for i, j in enumerate(lead) if i != j]
-                if late:
-                    extra.append(np.stack([np.full(len(late), SAME), own[[lead[i] for i in late]], own[late]], axis=1))
-                    for i in late:
+                for i, x in enumerate(names):
+                    if x and first.setdefault(x, i) != i:
                         sets[i] = sets[i][:0]
-                at, sig = signatures(sets, percent)
+                at, sig = signatures(sets, percent, seed)
                 sig, doc, head, size = groups_of(sig, own[at])
                 hot = np.zeros(len(sig), bool)
-                large = np.flatnonzero(size > SMALL)
                 keep = np.ones(len(sig), bool)
-                for g in large.tolist():
+                members = [np.zeros((0, 2), np.int64)]
+                for g in np.flatnonzero(size > SMALL).tolist():
                     a, n = head[g], size[g]
-                    extra.append(np.stack([np.full(n - 1, MEMBER), sig[a + 1 : a + n].astype(np.int64), doc[a + 1 : a + n]], axis=1))
+                    members.append(np.stack([short(sig[a + 1 : a + n] & U64(0xFFFFFFFF), (sig[a + 1 : a + n] >> U64(32)) % U64(buckets)), doc[a + 1 : a + n]], axis=1))
                     keep[a + 1 : a + n] = False
                     hot[a] = True
                 sig, doc, hot = sig[keep], doc[keep], hot[keep]
-                rows = np.concatenate(extra)
-                bucket = (sig >> U64(32)) % U64(buckets)
-                by = np.argsort(bucket, kind="stable")
-                cuts = np.flatnonzero(np.diff(bucket[by])) + 1
-                keys, blobs = [], []
-                parts = np.split(by, cuts) if len(by) else [by]
-                # members of large groups have their full signature, so they may travel with any bucket
-                share = np.array_split(rows, len(parts))
-                for part, own_rows in zip(parts, share, strict=True):
-                    keys.append(int(bucket[part[0]]) if len(part) else 0)
-                    blobs.append(pack(sig[part].astype(np.uint32), doc[part], hot[part], own_rows))
-                yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int32()), pa.array(blobs, pa.binary())], names=["bucket", "blob"])
+                bucket = ((sig >> U64(32)) % U64(buckets)).astype(np.int64)
+                by = np.lexsort((doc, bucket))
+                goal = (name[:, 0] % U64(buckets)).astype(np.int64)  # equal sets meet in the bucket of their name
+                by_goal = np.argsort(goal, kind="stable")
+                keys = np.unique(np.concatenate([bucket, goal]))
+                lo, hi = (np.searchsorted(bucket[by], keys, side=side) for side in ("left", "right"))
+                lo2, hi2 = (np.searchsorted(goal[by_goal], keys, side=side) for side in ("left", "right"))
+                # members of large groups have their group's name, so they may travel with any bucket
+                share = np.array_split(np.concatenate(members), max(1, len(keys)))
+                blobs = []
+                for i in range(len(keys)):
+                    x, y = by[lo[i] : hi[i]], by_goal[lo2[i] : hi2[i]]
+                    blobs.append(pack(sig[x].astype(np.uint32), np.diff(doc[x], prepend=0), hot[x].astype(np.uint8), share[i], own[y], name[y], size_of[y], profile[y]))
+                yield pa.RecordBatch.from_arrays([pa.array(keys.astype(np.int32)), pa.array(blobs, pa.binary())], names=["bucket", "blob"])
 
     def backward(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[int, list[bytes]] = {}
@@ -211,32 +207,32 @@ def candidate_rows(docs: DataFrame, shingle: int, percent: int) -> DataFrame:
                 held.setdefault(key, []).append(blob)
         for key in list(held):
             parts = [unpack(x) for x in held.pop(key)]
-            extra = np.concatenate([p[3] for p in parts])
-            for kind in (SAME, MEMBER):
-                rows = extra[extra[:, 0] == kind]
-                if kind == MEMBER:  # known here by the part of the signature that a bucket keeps, with the bucket
-                    full = rows[:, 1].astype(U64)
-                    rows = rows.copy()
-                    rows[:, 1] = short(full & U64(0xFFFFFFFF), (full >> U64(32)) % U64(buckets))
-                if len(rows):
-                    yield raw_batch(kind, rows[:, 1], rows[:, 2])
-            sig = np.concatenate([p[0] for p in parts])
-            doc = np.concatenate([p[1] for p in parts])
-            hot = np.concatenate([p[2] for p in parts])
+            for p in parts:
+                if len(p[3]):
+                    yield raw_batch(MEMBER, p[3][:, 0], p[3][:, 1])
+            own, name, n, profile = (np.concatenate([p[c] for p in parts]) for c in (4, 5, 6, 7))
+            order = np.lexsort((own, name[:, 1], name[:, 0]))
+            own, name, n, profile = own[order], name[order], n[order], profile[order]
+            lead = np.maximum.accumulate(np.where(np.concatenate([[True], (name[1:] != name[:-1]).any(axis=1)]), np.arange(len(own)), 0)) if len(own) else order
+            for i in range(0, len(own), 10_000):
+                yield raw_batch(SET, own[i : i + 10_000], own[lead[i : i + 10_000]], n[i : i + 10_000], profile[i : i + 10_000])
+            late = np.flatnonzero(own[lead] != own)
+            if len(late):
+                yield raw_batch(SAME, own[lead[late]], own[late])
+            sig, hot = (np.concatenate([p[c] for p in parts]) for c in (0, 2))
+            doc = np.concatenate([np.cumsum(p[1]) for p in parts])
             order = np.lexsort((doc, sig))
             sig, doc, hot = sig[order], doc[order], hot[order]
             if not len(sig):
                 continue
             head = np.flatnonzero(np.concatenate([[True], sig[1:] != sig[:-1]]))
             size = np.diff(head, append=len(sig))
-            flag = np.maximum.reduceat(hot, head)
-            large = (size > SMALL) | flag
+            large = np.repeat((size > SMALL) | (np.maximum.reduceat(hot, head) > 0), size)
             if large.any():
-                pick = np.repeat(large, size)
-                yield raw_batch(MEMBER, short(sig[pick].astype(U64), U64(key)), doc[pick])
+                yield raw_batch(MEMBER, short(sig[large].astype(U64), U64(key)), doc[large])
             a, b = [], []
             for gap in range(1, SMALL):
-                ok = np.flatnonzero(~np.repeat(large, size)[: len(sig) - gap] & (sig[gap:] == sig[:-gap]))
+                ok = np.flatnonzero(~large[: len(sig) - gap] & (sig[gap:] == sig[:-gap]))
                 if not len(ok):
                     break
                 a.append(doc[ok])
@@ -256,47 +252,44 @@ def short(low: np.ndarray, bucket: np.ndarray) -> np.ndarray:
     return ((bucket.astype(U64) << U64(32)) | low).view(np.int64)
 
 
-def compared(docs: DataFrame, pairs: DataFrame, shingle: int) -> DataFrame:
-    """(a, b, both, either): sizes of intersection and union of each pair's sets, from whole texts. Each join may split
-    a hot id."""
-    body = docs.select(F.col("id").alias("a"), F.col("body").alias("x"))
-    other = docs.select(F.col("id").alias("b"), F.col("body").alias("y"))
-    rows = pairs.join(body, "a").select("a", "b", "x").join(other, "b").select("a", "b", "x", "y")
+def linked(docs: DataFrame, pairs: DataFrame, shingle: int, percent: int) -> DataFrame:
+    """The pairs (a, b) whose sets, compared by their words, reach the threshold.
 
-    def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last: dict[int, np.ndarray] = {}
-        for batch in batches:
-            a, b = (np.asarray(batch.column(i)).astype(np.int64) for i in (0, 1))
-            for start, stop in text_slices(batch, "y", FLUSH):
-                if len(last) > 2000:
-                    last.clear()
-                need: dict[int, bytes] = {}
-                for ids, col in ((a, "x"), (b, "y")):
-                    for i, t in zip(ids[start:stop].tolist(), texts_of(batch, col, start, stop), strict=True):
-                        if i not in last:
-                            need[i] = t
-                last.update(zip(need, shingle_sets(list(need.values()), shingle), strict=True))
-                both, either = [], []
-                for i, j in zip(a[start:stop].tolist(), b[start:stop].tolist(), strict=True):
-                    s, t = last[i], last[j]
-                    both.append(len(np.intersect1d(s, t, assume_unique=True)))
-                    either.append(len(s) + len(t) - both[-1])
-                yield pa.RecordBatch.from_arrays([pa.array(a[start:stop]), pa.array(b[start:stop]), pa.array(both, pa.int64()), pa.array(either, pa.int64())], names=["a", "b", "both", "either"])
-
-    return map_arrow(rows, judge, "a long, b long, both long, either long")
-
-
-def profiles(docs: DataFrame, shingle: int) -> DataFrame:
-    """(id, n, profile): how many elements of the set fall into each of CELLS cells, one byte each (255: or more)."""
+    The text of b goes to each of its pairs, that of a once to each CHUNK of its partners; rows are sorted, so a task
+    reads a first and then its partners, a few MB at once.
+    """
+    parts = pairs.groupBy("a").agg(F.expr(f"CAST(ceil(count(1) / {CHUNK}) AS int)").alias("chunks"))
+    dealt = pairs.join(parts, "a").select("a", "b", F.expr("CAST(pmod(xxhash64(b), chunks) AS int)").alias("chunk"))
+    heads = dealt.select("a", "chunk").distinct().join(docs.select(F.col("id").alias("a"), "body"), "a").select("a", F.lit(None).cast("long").alias("b"), "chunk", "body")
+    rows = dealt.join(docs.select(F.col("id").alias("b"), "body"), "b").select("a", "b", "chunk", "body").unionByName(heads)
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key, first = None, []  # the group that is open and the texts of its a (several only if ids repeat)
         for batch in batches:
+            a, chunk = (np.asarray(batch.column(c)).tolist() for c in ("a", "chunk"))
+            b = batch.column("b").to_pylist()
             for start, stop in text_slices(batch, "body", FLUSH):
-                sets = shingle_sets(texts_of(batch, "body", start, stop), shingle)
-                rows = [np.minimum(np.bincount((s >> U64(9)).astype(np.int64) % CELLS, minlength=CELLS), 255).astype(np.uint8).tobytes() for s in sets]
-                yield pa.RecordBatch.from_arrays([batch.column("id").slice(start, stop - start), pa.array([len(s) for s in sets], pa.int64()), pa.array(rows, pa.binary())], names=["id", "n", "profile"])
-
-    return map_arrow(docs, count, "id long, n long, profile binary")
+                texts = [*first, *texts_of(batch, "body", start, stop)]
+                sets = exact_sets(texts, shingle)
+                mine, out, texts_at = list(range(len(first))), [], len(first) - start
+                for i in range(start, stop):
+                    if (a[i], chunk[i]) != key:
+                        key, mine = (a[i], chunk[i]), []
+                    if b[i] is None:
+                        mine.append(i + texts_at)
+                        continue
+                    t = sets[i + texts_at]
+                    for s in (sets[j] for j in mine):
+                        both = len(np.intersect1d(s, t, assume_unique=True))
+                        if both and 100 * both >= percent * (len(s) + len(t) - both):
+                            out.append((a[i], b[i]))
+                            break
+                first = [texts[j] for j in mine]
+                x = np.array(out, np.int64).reshape(-1, 2)
+                yield pa.RecordBatch.from_arrays([pa.array(x[:, 0]), pa.array(x[:, 1])], names=["a", "b"])
+
+    count = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), buckets_for(docs, 2, text="body"))
+    return map_arrow(rows.repartition(count, "a", "chunk").sortWithinPartitions("a", "chunk", F.col("b").asc_nulls_first()), judge, "a long, b long")
 
 
 def near_pairs(pairs: DataFrame, profile: DataFrame, percent: int) -> DataFrame:
@@ -368,55 +361,100 @@ def close_pairs(members: DataFrame, profile: DataFrame, percent: int) -> DataFra
     return map_arrow(dealt, tasks, "a long, b long").distinct()
 
 
-def similarity_classes(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text", leaders: int = 1) -> DataFrame:
+def apart(pairs: DataFrame, classes: DataFrame) -> DataFrame:
+    """The pairs whose ends are in different classes so far."""
+    a, b = (classes.select(F.col("id").alias(c), F.col("root").alias(f"r{c}")) for c in ("a", "b"))
+    out = pairs.join(a, "a", "left").join(b, "b", "left")
+    return out.where(F.coalesce("ra", "a") != F.coalesce("rb", "b")).select("a", "b")
+
+
+def leaders(member: DataFrame) -> DataFrame:
+    """Pairs (a, b) of each large group's leader and another: the leader is the member with most memberships."""
+    ranked = member.join(member.groupBy("id").agg(F.count(F.lit(1)).alias("degree")), "id")
+    lead = ranked.groupBy("sig").agg((-F.max(F.struct("degree", -F.col("id"))).getField("col2")).alias("lead"))
+    return member.join(lead, "sig").where("id <> lead").select(F.least("id", "lead").alias("a"), F.greatest("id", "lead").alias("b"))
+
+
+def similarity_classes(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text", levels: int = LEVELS) -> DataFrame:
     """One row per document: id, n_shingles, component_id (the smallest id reachable by links, itself included).
 
-    Large groups of one signature go by leaders: the member with most memberships is compared with all others, links
-    merge classes, and groups within one class are done. After ``leaders`` rounds the pairs of different classes that are
-    left in a group pass an exact filter in blocks (``close_pairs``), and those that it can't exclude are compared.
-    No link is lost.
+    Candidate pairs that no profile excludes are judged by their words, in two steps: first one partner for each document
+    and the leader for each large group, which unites most classes; then the pairs that are still in different classes. Of
+    equal sets the smallest id stands for all. Large groups that still hold several classes are dealt anew: their documents
+    get signatures by another partition of the domain (any link shares one there too), up to ``levels`` times. Pairs of
+    groups that stay large and mixed go through the filter in blocks (``close_pairs``). No link is lost.
 
-    Null, empty and blank texts have no shingle and no link. Equal texts share a class. Ids must be unique; rows without
-    id are left out; an empty table gives an empty result. Other columns of ``docs`` are not read.
+    Null, empty and blank texts have no shingle and no link. Equal texts share a class. Rows without id have their
+    n_shingles, no class (null) and no link. Rows that share an id share a class, and have the links of each. An empty
+    table gives an empty result. Other columns of ``docs`` are not read.
     """
-    docs = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("body"))
-    linked = F.expr(f"both > 0 AND 100 * both >= {percent} * either")
-    raw = cut(candidate_rows(docs, shingle, percent))
-    profile = cut(profiles(docs, shingle))
-    pairs = cut(near_pairs(raw.where(F.col("kind") == PAIR).select("a", "b").distinct(), profile, percent))
-    named = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
-    member = raw.where(F.col("kind") == MEMBER).select(F.col("a").alias("sig"), F.col("b").alias("id")).distinct()
-    near = cut(docs.join(named.union(member.select("id")).distinct(), "id", "left_semi"))  # whole texts move once
-    links = cut(compared(near, pairs, shingle).where(linked).select("a", "b").unionByName(raw.where(F.col("kind") == SAME).select("a", "b")))
-    classes = components(links)
-    if not member.isEmpty():
-        degree = member.groupBy("id").agg(F.count(F.lit(1)).alias("degree"))
-        member = cut(member.join(degree, "id"))
-        for turn in range(leaders + 1):
-            named = member.join(classes, "id", "left").withColumn("root", F.coalesce("root", "id"))
-            mixed = named.groupBy("sig").agg(F.min("root").alias("r1"), F.max("root").alias("r2"), F.max(F.struct("degree", -F.col("id"))).alias("top")).where("r1 < r2").select("sig", (-F.col("top.col2")).alias("lead"))
-            led = cut(named.join(mixed, "sig"))
-            if led.isEmpty():
-                break
-            if turn < leaders:
-                led = led.where("id <> lead").withColumn("a", F.least("id", "lead")).withColumn("b", F.greatest("id", "lead"))
-                pairs = cut(near_pairs(led.select("a", "b").distinct(), profile, percent))
-                member = led.select("sig", "id", "degree")
-            else:
-                pairs = cut(close_pairs(led, profile, percent))
-            more = cut(compared(near, pairs, shingle))
-            new = more.where(linked).select("a", "b")
-            if not new.isEmpty():
-                links = cut(links.unionByName(new))
-                classes = components(links)
-    sizes = profile.select("id", F.col("n").alias("n_shingles"))
-    out = sizes.join(classes, "id", "left")
-    return out.select(F.col("id").alias(id_col), "n_shingles", F.coalesce("root", "id").alias("component_id"))
+    every = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("body"))
+    docs = every.where("id IS NOT NULL")
+    keep = Settled(docs.sparkSession)
+    raw = keep(candidate_rows(docs, shingle, percent))
+    profile = raw.where(F.col("kind") == SET).select(F.col("a").alias("id"), "n", "profile")
+    links = raw.where(F.col("kind") == SAME).select("a", "b").distinct()
+    alone = links.select(F.col("b").alias("id")).distinct()  # not the first of its equals
+    classes, near = None, None
+    for level in range(levels):
+        rows = raw if not level else keep(candidate_rows(mixed, shingle, percent, level))  # noqa: F821
+        pairs = rows.where(F.col("kind") == PAIR).select("a", "b").distinct()
+        if not level:
+            for end in ("a", "b"):
+                pairs = pairs.join(alone.withColumnRenamed("id", end), end, "left_anti")
+        member = rows.where(F.col("kind") == MEMBER).select(F.col("a").alias("sig"), F.col("b").alias("id")).distinct()
+        member = keep(member.join(alone, "id", "left_anti").select("sig", "id"))
+        pairs = keep(near_pairs(pairs.select("a", "b"), profile, percent))
+        spread = pairs.groupBy("b").agg(F.min("a").alias("a")).select("a", "b")
+        if not member.isEmpty():
+            spread = spread.unionByName(near_pairs(leaders(member).distinct(), profile, percent)).distinct()
+        spread = keep(spread)
+        if near is None:
+            named = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).union(member.select("id")).distinct()
+            near = keep(docs.join(named, "id", "left_semi"))  # whole texts move once
+        links = keep(linked(near, spread, shingle, percent).distinct().unionByName(links))
+        classes = components(links)
+        rest = keep(apart(pairs.join(spread, ["a", "b"], "left_anti"), classes), pairs, spread)
+        if not rest.isEmpty():
+            links = keep(linked(near, rest, shingle, percent).distinct().unionByName(links))
+            classes = components(links)
+        keep.drop(rest)
+        if member.isEmpty():
+            break
+        named = member.join(classes, "id", "left").select("sig", "id", F.coalesce("root", "id").alias("root"))
+        several = named.groupBy("sig").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high").select("sig")
+        led = keep(named.join(several, "sig").select("sig", "id", "root"), member)
+        if led.isEmpty():
+            break
+        if level < levels - 1:
+            mixed = keep(near.join(led.select("id").distinct(), "id", "left_semi"))
+        else:
+            rest = keep(close_pairs(led, profile, percent))
+            links = keep(linked(near, rest, shingle, percent).distinct().unionByName(links))
+            classes = components(links)
+    keep.drop(near)
+    out = profile.select("id", F.col("n").alias("n_shingles")).join(classes, "id", "left")
+    out = out.select(F.col("id").alias(id_col), "n_shingles", F.coalesce("root", "id").alias("component_id"))
+    if not docs.schema["id"].nullable:
+        return out
+    return out.unionByName(counts(every.where("id IS NULL"), shingle).select(F.lit(None).cast("long").alias(id_col), "n_shingles", F.lit(None).cast("long").alias("component_id")))
+
+
+def counts(docs: DataFrame, shingle: int) -> DataFrame:
+    """n_shingles of each row."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for start, stop in text_slices(batch, "body", FLUSH):
+                yield pa.RecordBatch.from_arrays([pa.array([len(s) for s in hashed_sets(texts_of(batch, "body", start, stop), shingle)[0]], pa.int64())], names=["n_shingles"])
+
+    return map_arrow(docs.select("body"), count, "n_shingles long")
 
 
 def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
-    """One document of each class stays: the one with the smallest id. All columns stay."""
-    gone = similarity_classes(docs, id_col=id_col, text_col=text_col, **how).where(F.col("component_id") != F.col(id_col)).select(id_col)
+    """One document of each class stays: the one with the smallest id, with all its columns. Rows without id stay, and so
+    do all rows of the smallest id."""
+    gone = similarity_classes(docs, id_col=id_col, text_col=text_col, **how).where(F.col("component_id") != F.col(id_col)).select(id_col).distinct()
     return docs.join(gone, id_col, "left_anti").select(*docs.columns)
 
 
