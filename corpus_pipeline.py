@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from coalval.llm import bpe, decontaminate, exact_dedup, language_id, partenum_join
-from coalval.llm.common import cut, documents
+from coalval.llm.common import Settled, documents
 
 
 def identify(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -36,9 +36,10 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = documents(spark, sf_dir)
+    """The stages one after another on the whole of ``documents``: each stage's rows are written as Parquet to the shared
+    folder and read again as the next one's documents; the last stage's rows are returned."""
+    docs, keep = documents(spark, sf_dir), Settled(spark)
     for name, stage in STAGES:
-        docs = stage(spark, docs, sf_dir)
-        if name != STAGES[-1][0]:
-            docs = cut(docs)
+        done = stage(spark, docs, sf_dir)
+        docs = done if name == STAGES[-1][0] else keep(done, docs)
     return docs
