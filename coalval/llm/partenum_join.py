@@ -28,16 +28,18 @@ from coalval.shipping import map_arrow
 FLUSH = 3 << 20
 #: Documents with one signature up to which all their pairs are candidates at once; larger groups go by leaders.
 SMALL = 12
-#: Cells of a profile, and members of a block, in the filter of large groups.
-CELLS, BLOCK = 128, 256
+#: Members of a block in the filter of large groups.
+BLOCK = 256
 #: Partitions of the domain that refine large groups one after another, and partners of a document in one task.
 LEVELS, CHUNK = 3, 256
+#: Mean size of a member's group up to which the pairs of mixed large groups go through the filter at once.
+WIDE = 1024
 SUBSETS = ((0, 1), (1, 2), (0, 2))
 #: Kinds of rows of the signature stage: candidate pair (a, b); equal sets (first, other); member b of large group a; set a
-#: with its size and profile.
+#: with its size and sketch.
 PAIR, SAME, MEMBER, SET = 0, 1, 2, 3
-RAW = pa.schema([("kind", pa.int32()), ("a", pa.int64()), ("b", pa.int64()), ("n", pa.int64()), ("profile", pa.binary())])
-RAW_FIELDS = "kind int, a long, b long, n long, profile binary"
+RAW = pa.schema([("kind", pa.int32()), ("a", pa.int64()), ("b", pa.int64()), ("n", pa.int64()), ("sketch", pa.binary())])
+RAW_FIELDS = "kind int, a long, b long, n long, sketch binary"
 
 
 @lru_cache(maxsize=None)
@@ -109,18 +111,32 @@ def _tags(size: int, percent: int) -> tuple[tuple[int, int, int], ...]:
     return tuple(tags(size, percent))
 
 
-def raw_batch(kind: int, a: np.ndarray, b: np.ndarray, n: np.ndarray | None = None, profile: np.ndarray | None = None) -> pa.RecordBatch:
+def raw_batch(kind: int, a: np.ndarray, b: np.ndarray, n: np.ndarray | None = None, sketch: list[bytes] | None = None) -> pa.RecordBatch:
     size = len(a)
-    more = [pa.nulls(size, pa.int64()), pa.nulls(size, pa.binary())] if n is None else [pa.array(n), pa.array([x.tobytes() for x in profile], pa.binary())]
+    more = [pa.nulls(size, pa.int64()), pa.nulls(size, pa.binary())] if n is None else [pa.array(n), pa.array(sketch, pa.binary())]
     return pa.RecordBatch.from_arrays([pa.array(np.full(size, kind, np.int32)), pa.array(np.asarray(a, np.int64)), pa.array(np.asarray(b, np.int64)), *more], schema=RAW)
 
 
-def profiles(sets: list[np.ndarray]) -> np.ndarray:
-    """How many elements of each set fall into each of CELLS cells, one byte each (255: or more)."""
-    if not any(map(len, sets)):
-        return np.zeros((len(sets), CELLS), np.uint8)
-    cell = np.concatenate([(s >> U64(9)).astype(np.int64) % CELLS for s in sets]) + np.repeat(np.arange(len(sets)) * CELLS, [len(s) for s in sets])
-    return np.minimum(np.bincount(cell, minlength=CELLS * len(sets)), 255).astype(np.uint8).reshape(-1, CELLS)
+def parity_sketch(elements: np.ndarray) -> bytes:
+    """One bit for each of 2^j >= 2n cells (256 at least): the parity of the elements that fall into it.
+
+    Two sketches differ in no more bits than the sets in elements, and by little less unless the sets are far apart. A
+    sketch folds to half its cells by exclusive or.
+    """
+    cells = 1 << max(8, (2 * len(elements) - 1).bit_length())
+    odd = np.bincount((elements >> U64(9)).astype(np.int64) & (cells - 1), minlength=cells) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").tobytes()
+
+
+def unlike(x: bytes, y: bytes) -> int:
+    """Bits in which two sketches differ, at the size of the smaller."""
+    if len(x) < len(y):
+        x, y = y, x
+    u, v, cells = int.from_bytes(x, "little"), int.from_bytes(y, "little"), 8 * len(x)
+    while cells > 8 * len(y):
+        cells //= 2
+        u = (u >> cells) ^ (u & ((1 << cells) - 1))
+    return (u ^ v).bit_count()
 
 
 def groups_of(sig: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -136,8 +152,9 @@ def pack(*columns: np.ndarray) -> bytes:
     return zstandard.ZstdCompressor(level=1).compress(b"".join(np.ascontiguousarray(c).tobytes() for c in (head, *columns)))
 
 
-#: Columns of a blob and their widths: signatures (low bits, document, hot); members of large groups; sets with name, size, profile.
-BLOB = ((np.uint32, 1), (np.int64, 1), (np.uint8, 1), (np.int64, 2), (np.int64, 1), (np.uint64, 2), (np.int64, 1), (np.uint8, CELLS))
+#: Columns of a blob and their widths: signatures (low bits, document, hot); members of large groups; sets with name, size, and
+#: their sketches one after another.
+BLOB = ((np.uint32, 1), (np.int64, 1), (np.uint8, 1), (np.int64, 2), (np.int64, 1), (np.uint64, 2), (np.int64, 1), (np.uint32, 1), (np.uint8, 1))
 
 
 def unpack(blob: bytes) -> list[np.ndarray]:
@@ -167,7 +184,7 @@ def candidate_rows(docs: DataFrame, shingle: int, percent: int, seed: int = 0) -
                 texts = texts_of(batch, batch.schema.names[1], start, stop)
                 sets, names = hashed_sets([texts[i] for i in order], shingle)
                 size_of = np.fromiter(map(len, sets), np.int64, len(sets))
-                profile = profiles(sets)
+                sketch = [parity_sketch(x) for x in sets]
                 # the name of an empty set is its id, so that no two are equal
                 name = np.frombuffer(b"".join(x or int(i).to_bytes(16, "little", signed=True) for x, i in zip(names, own.tolist(), strict=True)), U64).reshape(-1, 2)
                 first: dict[bytes, int] = {}
@@ -197,7 +214,9 @@ def candidate_rows(docs: DataFrame, shingle: int, percent: int, seed: int = 0) -
                 blobs = []
                 for i in range(len(keys)):
                     x, y = by[lo[i] : hi[i]], by_goal[lo2[i] : hi2[i]]
-                    blobs.append(pack(sig[x].astype(np.uint32), np.diff(doc[x], prepend=0), hot[x].astype(np.uint8), share[i], own[y], name[y], size_of[y], profile[y]))
+                    mine = [sketch[j] for j in y.tolist()]
+                    length = np.fromiter(map(len, mine), np.uint32, len(mine))
+                    blobs.append(pack(sig[x].astype(np.uint32), np.diff(doc[x], prepend=0), hot[x].astype(np.uint8), share[i], own[y], name[y], size_of[y], length, np.frombuffer(b"".join(mine), np.uint8)))
                 yield pa.RecordBatch.from_arrays([pa.array(keys.astype(np.int32)), pa.array(blobs, pa.binary())], names=["bucket", "blob"])
 
     def backward(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -210,12 +229,14 @@ def candidate_rows(docs: DataFrame, shingle: int, percent: int, seed: int = 0) -
             for p in parts:
                 if len(p[3]):
                     yield raw_batch(MEMBER, p[3][:, 0], p[3][:, 1])
-            own, name, n, profile = (np.concatenate([p[c] for p in parts]) for c in (4, 5, 6, 7))
+            own, name, n, length, bits = (np.concatenate([p[c] for p in parts]) for c in (4, 5, 6, 7, 8))
+            stop, bits = np.cumsum(length.astype(np.int64)), bits.tobytes()
+            sketch = [bits[j - i : j] for i, j in zip(length.tolist(), stop.tolist(), strict=True)]
             order = np.lexsort((own, name[:, 1], name[:, 0]))
-            own, name, n, profile = own[order], name[order], n[order], profile[order]
+            own, name, n, sketch = own[order], name[order], n[order], [sketch[i] for i in order.tolist()]
             lead = np.maximum.accumulate(np.where(np.concatenate([[True], (name[1:] != name[:-1]).any(axis=1)]), np.arange(len(own)), 0)) if len(own) else order
             for i in range(0, len(own), 10_000):
-                yield raw_batch(SET, own[i : i + 10_000], own[lead[i : i + 10_000]], n[i : i + 10_000], profile[i : i + 10_000])
+                yield raw_batch(SET, own[i : i + 10_000], own[lead[i : i + 10_000]], n[i : i + 10_000], sketch[i : i + 10_000])
             late = np.flatnonzero(own[lead] != own)
             if len(late):
                 yield raw_batch(SAME, own[lead[late]], own[late])
@@ -292,31 +313,31 @@ def linked(docs: DataFrame, pairs: DataFrame, shingle: int, percent: int) -> Dat
     return map_arrow(rows.repartition(count, "a", "chunk").sortWithinPartitions("a", "chunk", F.col("b").asc_nulls_first()), judge, "a long, b long")
 
 
-def near_pairs(pairs: DataFrame, profile: DataFrame, percent: int) -> DataFrame:
-    """The pairs (a, b) that their profiles don't exclude (see ``close_pairs``): no text moves for the others."""
-    rows = pairs.join(profile.select(F.col("id").alias("a"), F.col("n").alias("m"), F.col("profile").alias("x")), "a").join(profile.select(F.col("id").alias("b"), "n", F.col("profile").alias("y")), "b").select("a", "b", "m", "n", "x", "y")
+def near_pairs(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The pairs (a, b) that sizes and sketches don't exclude: no text moves for the others. A link's sets differ in at most
+    (100 - percent) / (100 + percent) of both sizes."""
+    a, b = (sets.select(F.col("id").alias(c), F.col("n").alias(f"n{c}"), F.col("sketch").alias(f"s{c}")) for c in ("a", "b"))
+    rows = pairs.join(a, "a").join(b, "b").where(f"nb > 0 AND 100 * least(na, nb) >= {percent} * greatest(na, nb)").select("a", "b", F.expr("na + nb").alias("both"), "sa", "sb")
 
     def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint8).reshape(-1, CELLS).astype(np.int16) for c in ("x", "y"))
-            both = np.asarray(batch.column("m")) + np.asarray(batch.column("n"))
-            ok = (100 + percent) * np.abs(x - y).sum(axis=1) <= (100 - percent) * both
-            yield batch.filter(pa.array(ok)).select(["a", "b"])
+            x, y, both = (batch.column(c).to_pylist() for c in ("sa", "sb", "both"))
+            ok = [(100 + percent) * unlike(u, v) <= (100 - percent) * m for u, v, m in zip(x, y, both, strict=True)]
+            yield batch.filter(pa.array(ok, pa.bool_())).select(["a", "b"])
 
     return map_arrow(rows, keep, "a long, b long")
 
 
-def close_pairs(members: DataFrame, profile: DataFrame, percent: int) -> DataFrame:
-    """Pairs (a, b) of one group and different classes that the filter leaves.
+def close_pairs(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Pairs (a, b) of one group and different classes that the filter of ``near_pairs`` leaves.
 
-    The profiles' absolute differences sum to no more than the sets' symmetric difference, and that is at most
-    (100 - percent) / (100 + percent) of both sizes for a link. A group is dealt into blocks of about BLOCK members;
-    each two blocks meet in a task of their own, so no task holds a group.
+    A group is dealt into blocks of about BLOCK members; each two blocks meet in a task of their own, so no task holds a
+    group. Only the pairs that the filter leaves are made.
     """
     sizes = members.groupBy("sig").agg(F.count(F.lit(1)).alias("m"))
-    rows = members.select("sig", "id", "root").join(sizes, "sig").join(profile, "id")
+    rows = members.select("sig", "id", "root").join(sizes, "sig").join(sets, "id")
     rows = rows.withColumn("blocks", F.ceil(F.col("m") / BLOCK).cast("int")).withColumn("own", F.expr("CAST(pmod(xxhash64(id), blocks) AS int)"))
-    rows = rows.withColumn("other", F.explode(F.expr("sequence(0, blocks - 1)"))).select(F.xxhash64("sig", F.least("own", "other"), F.greatest("own", "other")).alias("task"), "id", "root", "own", F.expr("own <= other").alias("lower"), F.expr("own = other").alias("same"), "n", "profile")
+    rows = rows.withColumn("other", F.explode(F.expr("sequence(0, blocks - 1)"))).select(F.xxhash64("sig", F.least("own", "other"), F.greatest("own", "other")).alias("task"), "id", "root", F.expr("own <= other").alias("lower"), F.expr("own = other").alias("same"), "n", "sketch")
 
     def tasks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: pa.Table | None = None
@@ -332,31 +353,36 @@ def close_pairs(members: DataFrame, profile: DataFrame, percent: int) -> DataFra
             yield from meet(held)
 
     def meet(table: pa.Table) -> Iterator[pa.RecordBatch]:
-        key, ids, root, n = (np.asarray(table.column(c)) for c in ("task", "id", "root", "n"))
-        lower, same = np.asarray(table.column("lower")), np.asarray(table.column("same"))
-        prof = np.frombuffer(b"".join(table.column("profile").to_pylist()), np.uint8).reshape(-1, CELLS).astype(np.int16)
-        heads = np.flatnonzero(np.diff(key, prepend=key[0] - 1 if key[0] > -(1 << 63) else key[0] + 1))
+        key, ids, root, n, lower, same = (np.asarray(table.column(c)) for c in ("task", "id", "root", "n", "lower", "same"))
+        sketch = table.column("sketch").to_pylist()
+        length = np.fromiter(map(len, sketch), np.int64, len(sketch))
+        heads = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
         out = []
         for a, b in zip(heads.tolist(), [*heads[1:].tolist(), len(key)], strict=True):
             x = np.flatnonzero(lower[a:b]) + a
             y = x if same[a] else np.flatnonzero(~lower[a:b]) + a
             if not len(x) or not len(y) or (root[x[0]] == root[x]).all() and (root[y] == root[x[0]]).all():
                 continue
-            for part in range(0, len(x), 64):
-                z = x[part : part + 64]
-                gap = np.zeros((len(z), len(y)), np.int32)
-                for c in range(CELLS):
-                    gap += np.abs(prof[z, c][:, None] - prof[y, c][None, :])
-                ok = ((100 + percent) * gap <= (100 - percent) * (n[z][:, None] + n[y][None, :])) & (root[z][:, None] != root[y][None, :])
-                i, j = np.nonzero(ok)
-                if len(i):
-                    u, v = ids[z[i]], ids[y[j]]
-                    out.append(np.stack([np.minimum(u, v), np.maximum(u, v)], axis=1))
+            for size in np.unique(length[y]).tolist():
+                z = y[length[y] == size]
+                bits = np.frombuffer(b"".join([sketch[j] for j in z.tolist()]), np.uint8).reshape(len(z), size)
+                for i in x.tolist():
+                    ok = (root[z] != root[i]) & (100 * np.minimum(n[z], n[i]) >= percent * np.maximum(n[z], n[i]))
+                    if not ok.any():
+                        continue
+                    z2, bits2 = z[ok], bits[ok]
+                    if size == length[i]:
+                        gap = np.bitwise_count(bits2 ^ np.frombuffer(sketch[i], np.uint8)).sum(axis=1, dtype=np.int64)
+                    else:
+                        gap = np.array([unlike(sketch[i], sketch[j]) for j in z2.tolist()])
+                    near = z2[(100 + percent) * gap <= (100 - percent) * (n[z2] + n[i])]
+                    if len(near):
+                        out.append(np.stack([np.minimum(ids[near], ids[i]), np.maximum(ids[near], ids[i])], axis=1))
         if out:
             pairs = np.unique(np.concatenate(out), axis=0)
             yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], names=["a", "b"])
 
-    count = int(members.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    count = max(int(members.sparkSession.conf.get("spark.sql.shuffle.partitions")), buckets_for(members, 8, text="root"))
     dealt = rows.repartition(count, "task").sortWithinPartitions("task")
     return map_arrow(dealt, tasks, "a long, b long").distinct()
 
@@ -375,14 +401,31 @@ def leaders(member: DataFrame) -> DataFrame:
     return member.join(lead, "sig").where("id <> lead").select(F.least("id", "lead").alias("a"), F.greatest("id", "lead").alias("b"))
 
 
+def mixed(member: DataFrame, classes: DataFrame) -> DataFrame:
+    """(sig, id, root): the members of groups that hold several classes."""
+    named = member.join(classes, "id", "left").select("sig", "id", F.coalesce("root", "id").alias("root"))
+    several = named.groupBy("sig").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high").select("sig")
+    return named.join(several, "sig").select("sig", "id", "root")
+
+
+def united(keep: Settled, near: DataFrame, pairs: DataFrame, shingle: int, percent: int, links: DataFrame, classes: DataFrame, first: bool = False) -> tuple[DataFrame, DataFrame]:
+    """Links and classes with those that the pairs add; ``first``: the links have no classes yet."""
+    found = None if pairs.isEmpty() else keep(linked(near, pairs, shingle, percent).distinct())
+    if found is None or found.isEmpty():
+        return links, components(links) if first else classes
+    links = keep(found.unionByName(links), found, links)
+    return links, components(links)
+
+
 def similarity_classes(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text", levels: int = LEVELS) -> DataFrame:
     """One row per document: id, n_shingles, component_id (the smallest id reachable by links, itself included).
 
-    Candidate pairs that no profile excludes are judged by their words, in two steps: first one partner for each document
-    and the leader for each large group, which unites most classes; then the pairs that are still in different classes. Of
-    equal sets the smallest id stands for all. Large groups that still hold several classes are dealt anew: their documents
-    get signatures by another partition of the domain (any link shares one there too), up to ``levels`` times. Pairs of
-    groups that stay large and mixed go through the filter in blocks (``close_pairs``). No link is lost.
+    Candidate pairs that neither sizes nor sketches exclude are judged by their words, in two steps: first one partner for
+    each document and the leader for each large group, which unites most classes; then the pairs that are still in
+    different classes. Of equal sets the smallest id stands for all. Large groups that still hold several classes are dealt
+    anew: their documents get signatures by another partition of the domain (any link shares one there too), up to
+    ``levels`` times, while they are wide and that halves them. Pairs of groups that stay large and mixed go through the filter in
+    blocks (``close_pairs``). No link is lost.
 
     Null, empty and blank texts have no shingle and no link. Equal texts share a class. Rows without id have their
     n_shingles, no class (null) and no link. Rows that share an id share a class, and have the links of each. An empty
@@ -392,50 +435,53 @@ def similarity_classes(docs: DataFrame, shingle: int = 5, percent: int = 80, id_
     docs = every.where("id IS NOT NULL")
     keep = Settled(docs.sparkSession)
     raw = keep(candidate_rows(docs, shingle, percent))
-    profile = raw.where(F.col("kind") == SET).select(F.col("a").alias("id"), "n", "profile")
-    links = raw.where(F.col("kind") == SAME).select("a", "b").distinct()
+    sets = raw.where(F.col("kind") == SET).select(F.col("a").alias("id"), "n", "sketch")
+    links = keep(raw.where(F.col("kind") == SAME).select("a", "b").distinct())
     alone = links.select(F.col("b").alias("id")).distinct()  # not the first of its equals
-    classes, near = None, None
+    classes = links.select(F.col("b").alias("id"), F.col("a").alias("root")).groupBy("id").agg(F.min("root").alias("root"))
+    near, left, rows = None, None, raw
     for level in range(levels):
-        rows = raw if not level else keep(candidate_rows(mixed, shingle, percent, level))  # noqa: F821
         pairs = rows.where(F.col("kind") == PAIR).select("a", "b").distinct()
+        member = rows.where(F.col("kind") == MEMBER).select(F.col("a").alias("sig"), F.col("b").alias("id")).distinct()
         if not level:
             for end in ("a", "b"):
                 pairs = pairs.join(alone.withColumnRenamed("id", end), end, "left_anti")
-        member = rows.where(F.col("kind") == MEMBER).select(F.col("a").alias("sig"), F.col("b").alias("id")).distinct()
-        member = keep(member.join(alone, "id", "left_anti").select("sig", "id"))
-        pairs = keep(near_pairs(pairs.select("a", "b"), profile, percent))
+            member = member.join(alone, "id", "left_anti").select("sig", "id")
+        else:  # what is one class by now is done
+            pairs, member = apart(pairs, classes), mixed(member, classes).select("sig", "id")
+        member = keep(member)
+        pairs = keep(near_pairs(pairs.select("a", "b"), sets, percent))
         spread = pairs.groupBy("b").agg(F.min("a").alias("a")).select("a", "b")
-        if not member.isEmpty():
-            spread = spread.unionByName(near_pairs(leaders(member).distinct(), profile, percent)).distinct()
+        large = not member.isEmpty()
+        if large:
+            star = leaders(member).distinct()
+            spread = spread.unionByName(near_pairs(apart(star, classes) if level else star, sets, percent)).distinct()
         spread = keep(spread)
         if near is None:
             named = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).union(member.select("id")).distinct()
             near = keep(docs.join(named, "id", "left_semi"))  # whole texts move once
-        links = keep(linked(near, spread, shingle, percent).distinct().unionByName(links))
-        classes = components(links)
+        links, classes = united(keep, near, spread, shingle, percent, links, classes, not level)
         rest = keep(apart(pairs.join(spread, ["a", "b"], "left_anti"), classes), pairs, spread)
-        if not rest.isEmpty():
-            links = keep(linked(near, rest, shingle, percent).distinct().unionByName(links))
-            classes = components(links)
+        links, classes = united(keep, near, rest, shingle, percent, links, classes)
         keep.drop(rest)
-        if member.isEmpty():
+        if not large:
             break
-        named = member.join(classes, "id", "left").select("sig", "id", F.coalesce("root", "id").alias("root"))
-        several = named.groupBy("sig").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high").select("sig")
-        led = keep(named.join(several, "sig").select("sig", "id", "root"), member)
+        led = keep(mixed(member, classes), member)
         if led.isEmpty():
             break
-        if level < levels - 1:
-            mixed = keep(near.join(led.select("id").distinct(), "id", "left_semi"))
-        else:
-            rest = keep(close_pairs(led, profile, percent))
-            links = keep(linked(near, rest, shingle, percent).distinct().unionByName(links))
-            classes = components(links)
+        sizes = led.groupBy("sig").agg(F.count(F.lit(1)).alias("m")).agg(F.sum("m"), F.sum(F.col("m") * F.col("m"))).first()
+        before, left = left, sizes[1] / sizes[0]
+        if left > WIDE and level < levels - 1 and (before is None or 2 * left <= before):
+            rows = keep(candidate_rows(near.join(led.select("id").distinct(), "id", "left_semi"), shingle, percent, level + 1), led)
+            continue
+        rest = keep(close_pairs(led, sets, percent), led)
+        links, classes = united(keep, near, rest, shingle, percent, links, classes)
+        keep.drop(rest)
+        break
     keep.drop(near)
-    out = profile.select("id", F.col("n").alias("n_shingles")).join(classes, "id", "left")
+    out = sets.select("id", F.col("n").alias("n_shingles")).join(classes, "id", "left")
     out = out.select(F.col("id").alias(id_col), "n_shingles", F.coalesce("root", "id").alias("component_id"))
-    if not docs.schema["id"].nullable:
+    if not every.schema["id"].nullable:
         return out
     return out.unionByName(counts(every.where("id IS NULL"), shingle).select(F.lit(None).cast("long").alias(id_col), "n_shingles", F.lit(None).cast("long").alias("component_id")))
 
