@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from coalval.llm.common import ROLLING, U64, buckets_for, covered, documents, mix, sha256, sliding_min, span_arrays, text_slices, texts_of, with_spans
-from coalval.llm.superkmers import Runs, repeated_spans
+from coalval.llm.superkmers import Runs, repeated_spans, runs_between
 from coalval.shipping import map_arrow
 
 #: Words are runs of other characters than these (fixed values of the contract: space and \\x09-\\x0D).
@@ -23,39 +23,30 @@ def word_runs(ids: np.ndarray, texts: list[bytes], window: int, seed_words: int)
     order = np.argsort(ids, kind="stable")
     words = [texts[i].split() for i in order]
     count = np.fromiter(map(len, words), np.int64, len(words))
-    flat = b" ".join([b" ".join(w) for w in words if w]) + b" "
-    empty = Runs.concat([])
     if count.sum() < window:
-        return empty
-    data = np.frombuffer(flat, np.uint8)
+        return Runs.concat([])
+    data = np.frombuffer(b" ".join([b" ".join(w) for w in words if w]) + b" ", np.uint8)
     ends = np.flatnonzero(data == 32)
     starts = np.concatenate([[0], ends[:-1] + 1])
     hashes = mix(ROLLING.spans(ROLLING.prefix(data), starts, ends))
     seeds = mix(ROLLING.windows(ROLLING.prefix(hashes), seed_words)) >> U64(32)
-    seeds = seeds.astype(np.uint32)
-    least = sliding_min(seeds, window - seed_words + 1)
+    # with its place in the low bits, a minimum is the leftmost: a run's windows share one place of one minimiser
+    least = sliding_min((seeds << U64(32)) | np.arange(len(seeds), dtype=U64), window - seed_words + 1)
     owner = np.repeat(np.arange(len(words)), count)
     base = np.cumsum(count) - count
-    valid = owner[: len(least)] == owner[window - 1 :]
-    new = valid.copy()
-    # a new run begins with another minimiser or another place of it, so equal windows are never in one run
-    new[1:] &= ~valid[:-1] | (least[1:] != least[:-1]) | (seeds[: len(least) - 1] == least[:-1])
-    first = np.flatnonzero(new)
+    first, last = runs_between(least, owner[: len(least)] == owner[window - 1 :])
     if not len(first):
-        return empty
-    stop = valid.copy()
-    stop[:-1] &= new[1:] | ~valid[1:]
-    last = np.flatnonzero(stop)
-    a, b = starts[first].tolist(), ends[last + window - 1].tolist()
+        return Runs.concat([])
     at = owner[first]
-    return Runs(ids[order][at].astype(np.int64), first - base[at], last - first + 1, least[first], [flat[i:j] for i, j in zip(a, b, strict=True)])
+    seed = starts[(least[first] & U64(0xFFFFFFFF)).astype(np.int64)] - starts[first]
+    return Runs(ids[order][at].astype(np.int64), first - base[at], last - first + 1, (least[first] >> U64(32)).astype(np.uint32), seed, starts[first], ends[last + window - 1] - starts[first], data)
 
 
 def later_word_windows(runs: Runs, window: int) -> np.ndarray:
     """Sort all windows of a bucket as byte strings; of each run of equals all but the earliest are repeats."""
     wins, where = [], []
-    for k, text in enumerate(runs.data):
-        words = text.split(b" ")
+    for k in range(len(runs.doc)):
+        words = runs.bytes_of(k).split(b" ")
         for i in range(len(words) - window + 1):
             wins.append(b" ".join(words[i : i + window]))
             where.append((k, i))
@@ -78,7 +69,7 @@ def repeated_windows(docs: DataFrame, window: int = 20, seed_words: int = 5, id_
             yield word_runs(ids[a:b], texts_of(batch, batch.schema.names[1], a, b), window, seed_words)
 
     src = docs.select(id_col, text_col).where(F.col(id_col).isNotNull())
-    spans = repeated_spans(src, runs_of, lambda r: later_word_windows(r, window), buckets_for(src, 6))
+    spans = repeated_spans(src, runs_of, lambda r: np.ones(len(r.doc), bool), lambda r: later_word_windows(r, window), buckets_for(src, 6, 8 << 20, text_col))
     return spans.withColumnRenamed("doc_id", id_col) if id_col != "doc_id" else spans
 
 

@@ -1,12 +1,9 @@
-"""Byte-level deduplication of repeated strings by suffix order.
+"""Byte-level deduplication of repeated strings by longest-previous-factor arrays.
 
 A suffix array of the whole corpus fits no machine. Strings of 100 bytes that are equal share a minimiser, so runs of
-windows meet in buckets; each bucket ranks the suffixes of its runs in (document, place) order.
-
-``previous_factors`` is the longest-previous-factor array by its definition: the previous and the next smaller position in
-suffix order are the only candidates for the longest earlier match. The query doesn't build it: it only asks which
-factors are at least a window long, which ``reaches`` reads off equal ranks in a seventh of the time (README). A test
-holds the two to the same places.
+windows meet in buckets. Each bucket puts the suffixes of its runs, in (document, place) order, into suffix order; the
+previous and the next smaller position there are the only candidates for the longest earlier match of a place. Where that
+factor is as long as a window, the window is a later copy; the first stays.
 """
 
 from __future__ import annotations
@@ -19,7 +16,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from coalval.llm.common import ROLLING, U64, buckets_for, covered, documents, sha256, sliding_min, span_arrays, text_slices, texts_of, with_spans
-from coalval.llm.superkmers import Runs, repeated_spans
+from coalval.llm.superkmers import Runs, alike_around, repeated_spans, runs_between
 from coalval.shipping import map_arrow
 
 FLUSH = 2 << 20
@@ -64,9 +61,50 @@ def suffix_ranks(data: np.ndarray, depth: int) -> np.ndarray:
     return rank
 
 
+def previous_smaller(order: np.ndarray) -> np.ndarray:
+    """For each place of a permutation, the nearest place before it with a smaller value (-1: none).
+
+    All places jump at once along what others have found; an order that takes many jumps is ended by a scan with a stack.
+    """
+    near = np.arange(-1, len(order) - 1)
+    far = np.flatnonzero((near >= 0) & (order[near] > order))
+    for _ in range(64):
+        if not len(far):
+            return near
+        near[far] = near[near[far]]
+        at = near[far]
+        far = far[(at >= 0) & (order[at] > order[far])]
+    stack: list[int] = []
+    values, out = order.tolist(), []
+    for i, v in enumerate(values):
+        while stack and values[stack[-1]] > v:
+            stack.pop()
+        out.append(stack[-1] if stack else -1)
+        stack.append(i)
+    return np.array(out, np.int64)
+
+
+def common_prefixes(data: np.ndarray, a: np.ndarray, b: np.ndarray, most: np.ndarray) -> np.ndarray:
+    """How many bytes agree from places a and b on, at most ``most``; eight at once."""
+    eight = np.ndarray((len(data) + 1,), "<u8", np.concatenate([data, np.zeros(8, np.uint8)]).tobytes(), strides=(1,))
+    out, alive, done = most.copy(), np.flatnonzero(most > 0), 0
+    while len(alive):
+        x = eight[a[alive] + done] ^ eight[b[alive] + done]
+        differ = x != 0
+        low = x[differ]
+        with np.errstate(over="ignore"):
+            zeros = np.bitwise_count((low & (~low + U64(1))) - U64(1)) >> 3  # equal bytes before the first other
+        at = alive[differ]
+        out[at] = np.minimum(out[at], done + zeros.astype(np.int64))
+        done += 8
+        alive = alive[~differ]
+        alive = alive[most[alive] > done]
+    return out
+
+
 def previous_factors(data: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
-    """The longest-previous-factor array: for each place the length (at most ``depth``) of the longest string from there
-    that also starts earlier, and where that is (-1: nowhere).
+    """The longest-previous-factor array of values 0..255, in which 256 ends a run: for each place the length (at most
+    ``depth``, and within its run) of the longest string from there that also starts earlier, and where that is (-1: nowhere).
 
     The two candidates of a place are its previous and next smaller text positions in suffix order.
     """
@@ -74,47 +112,28 @@ def previous_factors(data: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarr
     best, where = np.zeros(n, np.int64), np.full(n, -1, np.int64)
     if not n:
         return best, where
-    order = np.lexsort((np.arange(n), suffix_ranks(data, depth)))
-    for side in (-1, 1):
-        near = np.arange(n) + side
-        while True:  # jump to the nearest smaller text position on this side
-            inside = (near >= 0) & (near < n)
-            far = np.flatnonzero(inside & (order[np.clip(near, 0, n - 1)] > order))
-            if not len(far):
-                break
-            near[far] = near[near[far]]
-        ok = np.flatnonzero((near >= 0) & (near < n))
-        a, b = order[ok], order[near[ok]]
-        length, alive = np.zeros(len(a), np.int64), np.arange(len(a))
-        while len(alive):
-            x = np.maximum(a[alive], b[alive]) + length[alive]
-            alive = alive[(x < n) & (length[alive] < depth)]
-            alive = alive[data[a[alive] + length[alive]] == data[b[alive] + length[alive]]]
-            length[alive] += 1
+    rank = suffix_ranks(data, depth)
+    order = np.argsort(rank, kind="stable")  # ties of rank by position
+    ends = np.append(np.flatnonzero(data == 256), n)
+    rest = np.minimum(ends[np.searchsorted(ends, np.arange(n))] - np.arange(n), depth)
+    low = np.where(data == 256, 0, data).astype(np.uint8)
+    for back in (False, True):
+        line = order[::-1] if back else order
+        near = previous_smaller(line)
+        ok = np.flatnonzero(near >= 0)
+        a, b = line[ok], line[near[ok]]
+        length = np.minimum(rest[a], rest[b])
+        apart = np.flatnonzero(rank[a] != rank[b])  # equal ranks agree all the way
+        length[apart] = common_prefixes(low, a[apart], b[apart], length[apart])
         better = length > best[a]
         best[a[better]], where[a[better]] = length[better], b[better]
     return best, where
 
 
-def reaches(data: np.ndarray, depth: int) -> np.ndarray:
-    """Places whose longest previous factor is at least ``depth`` long.
-
-    Suffixes that agree on ``depth`` values are neighbours in suffix order, by text position: the previous smaller
-    position of all but the first of them is the neighbour before it, so only the first of each rank falls short.
-    """
-    rank = suffix_ranks(data, depth)
-    first = np.full(len(data), -1, np.int64)
-    back = np.arange(len(data) - 1, -1, -1)
-    first[rank[back]] = back  # the last write of a rank is its smallest position
-    late = first[rank] != np.arange(len(data))
-    late[max(0, len(data) - depth + 1) :] = False
-    return late
-
-
 def later_byte_windows(runs: Runs, window: int) -> np.ndarray:
     """Windows of a bucket that start earlier: places of its runs whose longest previous factor reaches a window."""
     order = np.argsort(runs.print, kind="stable")
-    size = np.fromiter(map(len, runs.data), np.int64, len(runs.data))[order]
+    size = runs.size[order]
     first_of = np.flatnonzero(np.diff(runs.print[order], prepend=runs.print[order[0]] ^ np.uint32(1)))
     total = np.cumsum(size)
     groups, start = [], 0
@@ -125,24 +144,25 @@ def later_byte_windows(runs: Runs, window: int) -> np.ndarray:
     out = []
     for at in groups:
         part = runs.take(np.sort(at))  # documents and places ascend
-        size = np.fromiter(map(len, part.data), np.int64, len(part.data)) + 1
-        # one more byte after each run, which then becomes a value that no text has: no match crosses it
-        data = np.frombuffer(b"\0".join([*part.data, b""]), np.uint8).astype(np.int64)
-        data[np.cumsum(size) - 1] = 256
-        late = reaches(data, window)
+        size = part.size + 1
         base = np.cumsum(size) - size
+        data = np.full(int(size.sum()), 256, np.int64)  # what no text has ends each run: no match crosses it
+        data[np.arange(int(part.size.sum())) + np.repeat(np.arange(len(size)), part.size)] = part.gathered()
+        factor, _ = previous_factors(data, window)
         owner = np.repeat(np.arange(len(size)), size)
-        place = np.arange(len(data)) - base[owner]
-        hit = np.flatnonzero(late & (place < part.count[owner]))
+        hit = np.flatnonzero(factor >= window)
         if len(hit):
-            who, start = owner[hit], part.first[owner[hit]] + place[hit]
-            cut = np.concatenate([[True], (np.diff(who) != 0) | (np.diff(start) != 1)])
-            heads = np.flatnonzero(cut)
+            who, start = owner[hit], part.first[owner[hit]] + hit - base[owner[hit]]
+            heads = np.flatnonzero(np.concatenate([[True], (np.diff(who) != 0) | (np.diff(start) != 1)]))
             tails = np.concatenate([heads[1:], [len(hit)]]) - 1
             out.append(np.stack([part.doc[who[heads]], start[heads], start[tails] + 1], axis=1))
     return np.concatenate(out) if out else np.zeros((0, 3), np.int64)
 
 
+def alike_bytes(runs: Runs, window: int, seed: int) -> np.ndarray:
+    return alike_around(runs, runs.seed, runs.size - seed - runs.seed, np.full(len(runs.doc), seed), (window - seed) // 2)
+
+
 def byte_runs(ids: np.ndarray, texts: list[bytes], window: int, seed_bytes: int) -> Runs:
     """Runs of windows of bytes that share the least hash of ``seed_bytes`` consecutive bytes."""
     order = np.argsort(ids, kind="stable")
@@ -152,29 +172,21 @@ def byte_runs(ids: np.ndarray, texts: list[bytes], window: int, seed_bytes: int)
         return Runs.concat([])
     with np.errstate(over="ignore"):
         seeds = (ROLLING.windows(ROLLING.prefix(np.frombuffer(flat, np.uint8)), seed_bytes) * U64(0xD6E8FEB86659FD93)) >> U64(32)
-    seeds = seeds.astype(np.uint32)
-    least = sliding_min(seeds, window - seed_bytes + 1)
+    # with its place in the low bits, a minimum is the leftmost: a run's windows share one place of one minimiser
+    least = sliding_min((seeds << U64(32)) | np.arange(len(seeds), dtype=U64), window - seed_bytes + 1)
     stop_of = np.cumsum(size)
     base = stop_of - size
-    edge = np.zeros(len(flat) + 1, np.int8)  # +1 where windows begin to fit a text, -1 where they cease
+    edge = np.zeros(len(flat) + 1, np.int32)  # +1 where windows begin to fit a text, -1 where they cease
     fits = size >= window
     np.add.at(edge, base[fits], 1)
     np.add.at(edge, stop_of[fits] - window + 1, -1)
-    valid = np.cumsum(edge[: len(least)], dtype=np.int8) > 0
-    new = valid.copy()
-    # a new run begins with another minimiser or another place of it, so equal windows are never in one run
-    new[1:] &= (least[1:] != least[:-1]) | (seeds[: len(least) - 1] == least[:-1]) | ~valid[:-1]
-    starts_at = base[fits]
-    new[starts_at[starts_at < len(new)]] = True
-    first = np.flatnonzero(new)
+    valid = np.cumsum(edge[: len(least)]) > 0
+    first, last = runs_between(least, valid)
     if not len(first):
         return Runs.concat([])
-    stop = valid.copy()
-    stop[:-1] &= new[1:] | ~valid[1:]
-    last = np.flatnonzero(stop)
     at = np.searchsorted(stop_of, first, side="right")
-    a, b = first.tolist(), (last + window).tolist()
-    return Runs(ids[order][at].astype(np.int64), first - base[at], last - first + 1, least[first], [flat[i:j] for i, j in zip(a, b, strict=True)])
+    seed = (least[first] & U64(0xFFFFFFFF)).astype(np.int64) - first
+    return Runs(ids[order][at].astype(np.int64), first - base[at], last - first + 1, (least[first] >> U64(32)).astype(np.uint32), seed, first, last - first + window, np.frombuffer(flat, np.uint8))
 
 
 def repeated_strings(docs: DataFrame, window: int = 100, seed_bytes: int = 16, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -186,7 +198,7 @@ def repeated_strings(docs: DataFrame, window: int = 100, seed_bytes: int = 16, i
             yield byte_runs(ids[a:b], texts_of(batch, batch.schema.names[1], a, b), window, seed_bytes)
 
     src = docs.select(id_col, text_col).where(F.col(id_col).isNotNull())
-    spans = repeated_spans(src, runs_of, lambda r: later_byte_windows(r, window), buckets_for(src, 6))
+    spans = repeated_spans(src, runs_of, lambda r: alike_bytes(r, window, seed_bytes), lambda r: later_byte_windows(r, window), buckets_for(src, 6, 8 << 20, text_col))
     return spans.withColumnRenamed("doc_id", id_col) if id_col != "doc_id" else spans
 
 

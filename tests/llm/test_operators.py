@@ -38,7 +38,7 @@ def test_exact(spark):
     assert exact_dedup.exact_dedup(frame(spark, [])).count() == 0
 
 
-def brute(data, cut, n, join):
+def brute(data, cut, n, join, spans=False):
     seen, out = set(), {}
     for i, t in data:
         w = cut(t or "")
@@ -49,6 +49,8 @@ def brute(data, cut, n, join):
                 gone[s : s + n] = [True] * n
             seen.add(k)
         out[i] = (len(w), sum(gone), hashlib.sha256(join([x for x, g in zip(w, gone) if not g])).hexdigest())
+        if spans:
+            out[i] += (sum(g and not (k and gone[k - 1]) for k, g in enumerate(gone)),)
     return out
 
 
@@ -61,8 +63,9 @@ def test_substring(spark):
 
 def test_suffix(spark):
     data = rows()
-    want = brute(data, lambda t: list(t.encode()), 100, bytes)
-    assert got(suffix_dedup.suffix_dedup(frame(spark, data)), "n_bytes", "n_removed", "kept_sha256") == want
+    want = brute(data, lambda t: list(t.encode()), 100, bytes, spans=True)
+    assert got(suffix_dedup.suffix_dedup(frame(spark, data)), "n_bytes", "n_removed", "kept_sha256", "n_spans") == want
+    assert suffix_dedup.suffix_dedup(frame(spark, [])).count() == 0
 
 
 def test_factors():
@@ -78,7 +81,6 @@ def test_factors():
                     k += 1
                 best = max(best, k)
             assert best == long[i]
-        assert (suffix_dedup.reaches(d, depth) == (long >= depth)).all()
 
 
 def test_classes(spark):
@@ -189,16 +191,30 @@ def test_chat_long(spark):
     assert out == want
 
 
-def test_suffix_ranks_reach_what_factors_reach():
+def test_factors_within_runs():
     rng = np.random.default_rng(4)
     for letters in (1, 2, 3):
         size = rng.integers(1, 40, 12)
         data = np.concatenate([np.append(rng.integers(0, letters, n), 256) for n in size])
         stop = np.repeat(np.cumsum(size + 1) - 1, size + 1)
         for depth in (1, 4, 9):
-            inside = stop - np.arange(len(data)) >= depth  # windows that end within their run
-            late = suffix_dedup.previous_factors(data, depth)[0] >= depth
-            assert (late == suffix_dedup.reaches(data, depth))[inside].all()
+            long, where = suffix_dedup.previous_factors(data, depth)
+            for i in range(len(data)):
+                best = 0
+                for j in range(i):
+                    k = 0
+                    while k < depth and i + k < stop[i] and j + k < stop[j] and data[i + k] == data[j + k]:
+                        k += 1
+                    best = max(best, k)
+                assert best == long[i] and (best == 0 or (data[where[i] : where[i] + best] == data[i : i + best]).all())
+
+
+def test_previous_smaller():
+    rng = np.random.default_rng(7)
+    n = 400
+    for order in (np.arange(n), np.arange(n)[::-1], np.append(np.append(1, np.arange(2, n)[::-1]), 0), rng.permutation(n)):
+        want = [max((j for j in range(i) if order[j] < order[i]), default=-1) for i in range(n)]
+        assert suffix_dedup.previous_smaller(order).tolist() == want
 
 
 def test_exact_dedup_null_and_repeated_ids(spark, tmp_path):
