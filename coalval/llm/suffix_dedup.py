@@ -64,16 +64,33 @@ def suffix_ranks(data: np.ndarray, depth: int) -> np.ndarray:
 def previous_smaller(order: np.ndarray) -> np.ndarray:
     """For each place of a permutation, the nearest place before it with a smaller value (-1: none).
 
-    All places jump at once along what others have found; an order that takes many jumps is ended by a scan with a stack.
+    All places jump at once along what others have found. The few that need many jumps look through the minima of blocks,
+    and if they aren't few, a scan with a stack ends the search.
     """
     near = np.arange(-1, len(order) - 1)
     far = np.flatnonzero((near >= 0) & (order[near] > order))
-    for _ in range(64):
+    for _ in range(24):
         if not len(far):
             return near
         near[far] = near[near[far]]
         at = near[far]
         far = far[(at >= 0) & (order[at] > order[far])]
+    if len(far) <= len(order) // 40:
+        block = 1024
+        least = np.minimum.reduceat(order, np.arange(0, len(order), block))
+        for i in far.tolist():
+            v, stop = order[i], int(near[i]) + 1
+            start = (stop - 1) // block * block
+            hit = np.flatnonzero(order[start:stop] < v)
+            if not len(hit):
+                under = np.flatnonzero(least[: start // block] < v)
+                if not len(under):
+                    near[i] = -1
+                    continue
+                start = int(under[-1]) * block
+                hit = np.flatnonzero(order[start : start + block] < v)
+            near[i] = start + hit[-1]
+        return near
     stack: list[int] = []
     values, out = order.tolist(), []
     for i, v in enumerate(values):
