@@ -139,6 +139,14 @@ def unlike(x: bytes, y: bytes) -> int:
     return (u ^ v).bit_count()
 
 
+def folded(bits: np.ndarray, words: int) -> np.ndarray:
+    """Rows of sketches of 64-bit words, folded to so many words."""
+    while bits.shape[1] > words:
+        half = bits.shape[1] // 2
+        bits = bits[:, :half] ^ bits[:, half:]
+    return bits
+
+
 def groups_of(sig: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Sorted by (signature, document): signatures, documents, and first place and size of each group."""
     order = np.lexsort((doc, sig))
@@ -363,21 +371,21 @@ def close_pairs(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
             y = x if same[a] else np.flatnonzero(~lower[a:b]) + a
             if not len(x) or not len(y) or (root[x[0]] == root[x]).all() and (root[y] == root[x[0]]).all():
                 continue
-            for size in np.unique(length[y]).tolist():
-                z = y[length[y] == size]
-                bits = np.frombuffer(b"".join([sketch[j] for j in z.tolist()]), np.uint8).reshape(len(z), size)
-                for i in x.tolist():
-                    ok = (root[z] != root[i]) & (100 * np.minimum(n[z], n[i]) >= percent * np.maximum(n[z], n[i]))
-                    if not ok.any():
+            for large in np.unique(length[a:b]).tolist():  # sizes of links differ by a fifth at most, so sketches by one fold
+                for u, v in ((x[length[x] == large], y[length[y] == large]), (x[length[x] == large], y[2 * length[y] == large]), (x[2 * length[x] == large], y[length[y] == large])):
+                    if not len(u) or not len(v):
                         continue
-                    z2, bits2 = z[ok], bits[ok]
-                    if size == length[i]:
-                        gap = np.bitwise_count(bits2 ^ np.frombuffer(sketch[i], np.uint8)).sum(axis=1, dtype=np.int64)
-                    else:
-                        gap = np.array([unlike(sketch[i], sketch[j]) for j in z2.tolist()])
-                    near = z2[(100 + percent) * gap <= (100 - percent) * (n[z2] + n[i])]
-                    if len(near):
-                        out.append(np.stack([np.minimum(ids[near], ids[i]), np.maximum(ids[near], ids[i])], axis=1))
+                    small = min(length[u[0]], length[v[0]]) // 8
+                    p, q = (folded(np.frombuffer(b"".join([sketch[j] for j in z.tolist()]), U64).reshape(len(z), -1), small) for z in (u, v))
+                    for k in range(0, len(u), 32):
+                        w = u[k : k + 32]
+                        gap = np.bitwise_count(p[k : k + 32, None, :] ^ q[None, :, :]).sum(axis=2, dtype=np.int64)
+                        m, o = n[w][:, None], n[v][None, :]
+                        ok = ((100 + percent) * gap <= (100 - percent) * (m + o)) & (100 * np.minimum(m, o) >= percent * np.maximum(m, o)) & (root[w][:, None] != root[v][None, :])
+                        i, j = np.nonzero(ok)
+                        if len(i):
+                            e, f = ids[w[i]], ids[v[j]]
+                            out.append(np.stack([np.minimum(e, f), np.maximum(e, f)], axis=1))
         if out:
             pairs = np.unique(np.concatenate(out), axis=0)
             yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], names=["a", "b"])

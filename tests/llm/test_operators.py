@@ -99,6 +99,43 @@ def test_classes(spark):
     assert got(partenum_join.similarity_classes(frame(spark, data)), "n_shingles", "component_id") == want
 
 
+def test_classes_of_hot_groups(spark):
+    """Groups that share most shingles without a link, words that collide under polynomial hashes, repeated and null ids."""
+    rng = random.Random(8)
+    line = [f"c{j}" for j in range(60)]
+    data = [(k, " ".join(line + [f"u{k}_{j}" for j in range(30)])) for k in range(60)]  # alike, but under the threshold
+    data += [(100 + k, " ".join(line + [f"v{j if j != k % 5 else 1000 + k}" for j in range(60)])) for k in range(20)]  # linked
+    a, b = "a", "b"
+    for _ in range(10):
+        a, b = a + b, b + a  # complementary words
+    data += [(200, f"v w {a} x y"), (201, f"v w {b} x y"), (202, f"V w {a}  x y"), (203, "one two"), (204, "one  TWO"), (205, "two one")]
+    sets = {}
+    for i, t in data:
+        w = t.lower().split()
+        sets[i] = {tuple(w[s : s + 5]) for s in range(max(1, len(w) - 4))}
+    root = {i: i for i in sets}
+    for _ in range(3):
+        for i, s in sets.items():
+            for j, t in sets.items():
+                if 100 * len(s & t) >= 80 * len(s | t):
+                    root[i] = root[j] = min(root[i], root[j])
+    assert root[200] == root[202] != root[201] and root[203] == root[204] != root[205] and root[0] != root[1]
+    more = [(203, "one two"), (None, "one two three four five six"), (None, None)]
+    docs = spark.createDataFrame(rng.sample(data + more, len(data) + len(more)), "doc_id long, text string")
+    out = sorted((r["doc_id"] if r["doc_id"] is not None else -1, r["n_shingles"], r["component_id"] if r["component_id"] is not None else -1) for r in partenum_join.similarity_classes(docs).collect())
+    assert out == sorted([(i, len(s), root[i]) for i, s in sets.items()] + [(203, 1, 203), (-1, 2, -1), (-1, 0, -1)])
+    wide, partenum_join.WIDE = partenum_join.WIDE, 1
+    try:  # refinement by further partitions of the domain
+        again = sorted((r["doc_id"] if r["doc_id"] is not None else -1, r["n_shingles"], r["component_id"] if r["component_id"] is not None else -1) for r in partenum_join.similarity_classes(docs).collect())
+    finally:
+        partenum_join.WIDE = wide
+    assert again == out
+    assert partenum_join.similarity_classes(docs.limit(0)).count() == 0
+    clash = docs.where("doc_id >= 200").selectExpr("*", "'x' AS component_id", "1 AS body", "2 AS root")
+    kept = partenum_join.keep_first(clash)
+    assert kept.columns == clash.columns and sorted(r["doc_id"] for r in kept.collect()) == [200, 201, 203, 203, 205]
+
+
 def test_decontaminate(spark):
     data = rows()
     bench = spark.createDataFrame([(1, data[6][1]), (2, "a"), (3, None), (4, data[6][1])], "item_id long, text string")
