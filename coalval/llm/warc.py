@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gzip
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -13,15 +14,17 @@ from coalval.shipping import map_arrow
 
 CRLF = "\r\n"
 #: Replaced in this order to make text of HTML: (pattern, replacement); both regular-expression engines in use read them.
+#: What is never closed goes to the end of the page, and tags end before the next "<", so each pattern is linear in the page.
 TEXT_RULES = (
-    (r"(?is)<!--.*?-->", " "),
-    (r"(?is)<(script|style)[^>]*>.*?</(script|style)>", " "),
-    (r"(?i)</?(p|br|div|li|ul|ol|h[1-6]|tr|table|article|nav|title|head|body)[^>]*>", "\n"),
-    (r"(?s)<[^>]*>", ""),
+    (r"(?s)<!--.*?(?:-->|\z)", " "),
+    (r"(?is)<(?:script|style)[^<>]*>.*?(?:</(?:script|style)>|\z)", " "),
+    (r"(?i)</?(?:p|br|div|li|ul|ol|h[1-6]|tr|table|article|nav|title|head|body)[^<>]*>", "\n"),
+    (r"<[^<>]*>", ""),
     ("&nbsp;", " "), ("&lt;", "<"), ("&gt;", ">"), ("&quot;", '"'), ("&#39;", "'"), ("&amp;", "&"),
     (r"[\x09\x0B\x0C\x0D\x20]+", " "),
     (r" ?\n[\n ]*", "\n"),
 )
+TITLE, LINK = r"(?i)<title[^<>]*>([^<]*)", r'(?i)href="([^"]*)"'
 
 
 def plain_text(html: Column) -> Column:
@@ -50,11 +53,16 @@ def responses(pages: DataFrame, date: str = "2024-01-01T00:00:00Z", id_col: str
 
 
 def derivatives(response: DataFrame) -> DataFrame:
-    """Two records for each response: ``metadata`` (title, outlinks, source headers as warc-fields) and ``conversion``
-    (plain text). Both name the response in refers_to and keep its target, date, headers and payload digest."""
-    links = F.regexp_extract_all("payload", F.lit(r'(?i)href="([^"]*)"'), F.lit(1))
-    title = F.trim(F.regexp_replace(F.regexp_extract("payload", r"(?is)<title[^>]*>(.*?)</title>", 1), r"\s+", " "))
-    lines = F.concat(F.array(F.concat(F.lit("title: "), title)), F.transform(links, lambda x: F.concat(F.lit("outlink: "), x)))
+    """Two records for each response: ``metadata`` (title, outlinks and the source's header lines as warc-fields) and
+    ``conversion`` (plain text). Both name the response in refers_to and keep its target, date, headers and payload digest.
+
+    An empty payload gives an empty title and text. Equal responses give equal records, each its own. An empty table gives an
+    empty result. Columns of other names are left out.
+    """
+    links = F.regexp_extract_all("payload", F.lit(LINK), F.lit(1))
+    title = F.trim(F.regexp_replace(F.regexp_extract("payload", TITLE, 1), r"\s+", " "))
+    heads = F.filter(F.split("http_header", CRLF), lambda x: x != "")
+    lines = F.concat(F.array(F.concat(F.lit("title: "), title)), F.transform(links, lambda x: F.concat(F.lit("outlink: "), x)), F.transform(heads, lambda x: F.concat(F.lit("source-header: "), x)))
     meta = F.concat(F.array_join(lines, CRLF), F.lit(CRLF))
     blocks = F.array(F.struct(F.lit("metadata").alias("type"), F.lit("application/warc-fields").alias("content_type"), meta.alias("block")), F.struct(F.lit("conversion").alias("type"), F.lit("text/plain").alias("content_type"), plain_text(F.col("payload")).alias("block")))
     rows = response.select("record_id", "target_uri", "date", "http_header", "payload_digest", F.explode(blocks).alias("d"))
@@ -65,27 +73,38 @@ def derivatives(response: DataFrame) -> DataFrame:
 
 
 def serialised(records: DataFrame) -> DataFrame:
-    """(record_id, record): each derivative as the text of one WARC record, as a sink writes it."""
-    head = [("WARC-Type", "type"), ("WARC-Record-ID", "record_id"), ("WARC-Refers-To", "refers_to"), ("WARC-Target-URI", "target_uri"), ("WARC-Date", "date"), ("WARC-Block-Digest", "block_digest"), ("Content-Type", "content_type"), ("Content-Length", "content_length")]
-    lines = [F.concat(F.lit(f"{name}: "), F.col(c).cast("string")) for name, c in head]
-    return records.select("record_id", F.concat(F.concat_ws(CRLF, F.lit("WARC/1.1"), *lines), F.lit(CRLF * 2), F.col("block"), F.lit(CRLF * 2)).alias("record"))
+    """(record_id, record): each derivative as the text of one WARC record, as a sink writes it.
+
+    The source's digest and each of its header lines are named fields of the record.
+    """
+    head = [("WARC-Type", "type"), ("WARC-Record-ID", "record_id"), ("WARC-Refers-To", "refers_to"), ("WARC-Refers-To-Target-URI", "target_uri"), ("WARC-Refers-To-Date", "date"), ("WARC-Target-URI", "target_uri"), ("WARC-Date", "date"),
+        ("WARC-Source-Digest", "source_digest"), ("WARC-Block-Digest", "block_digest"), ("Content-Type", "content_type"), ("Content-Length", "content_length")]
+    lines = F.array(F.lit("WARC/1.1"), *[F.concat(F.lit(f"{name}: "), F.col(c).cast("string")) for name, c in head])
+    source = F.transform(F.filter(F.split("source_header", CRLF), lambda x: x != ""), lambda x: F.concat(F.lit("WARC-Source-Header: "), x))
+    return records.select("record_id", F.concat(F.array_join(F.concat(lines, source), CRLF), F.lit(CRLF * 2), F.col("block"), F.lit(CRLF * 2)).alias("record"))
 
 
 def read_warc(spark: SparkSession, path: str) -> DataFrame:
-    """(file, record_id, type, refers_to, block) of the uncompressed WARC files under a path, one task for each file."""
+    """(file, record_id, type, refers_to, source_digest, source_headers, block) of the WARC files under a path, plain or
+    gzip, one task for each file, which is held whole (2 GB at most). A record whose length is no number ends its file."""
 
     def parse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for name, data in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                data = gzip.decompress(data) if data[:2] == b"\x1f\x8b" else data
                 rows, at = [], 0
                 while (end := data.find(b"\r\n\r\n", at)) >= 0:
-                    head = dict(x.split(": ", 1) for x in data[at:end].decode("utf-8", "replace").split(CRLF)[1:] if ": " in x)
-                    size = int(head.get("Content-Length", 0))
-                    rows.append((name, head.get("WARC-Record-ID"), head.get("WARC-Type"), head.get("WARC-Refers-To"), data[end + 4 : end + 4 + size].decode("utf-8", "replace")))
-                    at = end + 8 + size
-                yield pa.RecordBatch.from_arrays([pa.array(c, pa.string()) for c in (zip(*rows, strict=True) if rows else [[]] * 5)], names=["file", "record_id", "type", "refers_to", "block"])
+                    pairs = [x.split(": ", 1) for x in data[at:end].decode("utf-8", "replace").split(CRLF)[1:] if ": " in x]
+                    head = {k.lower(): v for k, v in pairs}
+                    size = head.get("content-length", "")
+                    if not size.isdecimal():
+                        break
+                    stop = end + 4 + int(size)
+                    rows.append((name, *(head.get(f"warc-{k}") for k in ("record-id", "type", "refers-to", "source-digest")), CRLF.join(v for k, v in pairs if k.lower() == "warc-source-header"), data[end + 4 : stop].decode("utf-8", "replace")))
+                    at = stop + 4
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.string()) for c in (zip(*rows, strict=True) if rows else [[]] * 7)], names=["file", "record_id", "type", "refers_to", "source_digest", "source_headers", "block"])
 
-    return map_arrow(spark.read.format("binaryFile").load(path).select("path", "content"), parse, "file string, record_id string, type string, refers_to string, block string")
+    return map_arrow(spark.read.format("binaryFile").load(path).select("path", "content"), parse, "file string, record_id string, type string, refers_to string, source_digest string, source_headers string, block string")
 
 
 def op4_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -106,7 +125,8 @@ def _sql_uuid(text: str) -> str:
 OP4_SQL = f"""
 WITH r AS (SELECT {_sql_uuid("'response|' || coalesce(CAST(page_id AS VARCHAR), '') || '|' || coalesce(url, '')")} AS rid, coalesce(url, '') AS target_uri, coalesce(html, '') AS payload FROM pages),
 d AS (SELECT *, 'metadata' AS type, 'application/warc-fields' AS content_type,
- array_to_string(list_concat(['title: ' || trim(regexp_replace(regexp_extract(payload, '(?is)<title[^>]*>(.*?)</title>', 1), '\\s+', ' ', 'g'), ' ')], list_transform(regexp_extract_all(payload, '(?i)href="([^"]*)"', 1), lambda x: 'outlink: ' || x)), chr(13) || chr(10)) || chr(13) || chr(10) AS block FROM r
+ array_to_string(list_concat(['title: ' || trim(regexp_replace(regexp_extract(payload, '{TITLE}', 1), '\\s+', ' ', 'g'), ' ')], list_concat(list_transform(regexp_extract_all(payload, '{LINK}', 1), lambda x: 'outlink: ' || x),
+  ['source-header: HTTP/1.1 200 OK', 'source-header: Content-Type: text/html; charset=utf-8', 'source-header: Content-Length: ' || strlen(payload)])), chr(13) || chr(10)) || chr(13) || chr(10) AS block FROM r
  UNION ALL SELECT *, 'conversion', 'text/plain', {_sql_text("payload")} FROM r)
 SELECT {_sql_uuid("type || '|' || rid")} AS record_id, type, rid AS refers_to, target_uri, '2024-01-01T00:00:00Z' AS date,
  'HTTP/1.1 200 OK' || chr(13) || chr(10) || 'Content-Type: text/html; charset=utf-8' || chr(13) || chr(10) || 'Content-Length: ' || strlen(payload) || chr(13) || chr(10) AS source_header,

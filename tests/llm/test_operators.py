@@ -202,20 +202,14 @@ def test_chat_long(spark):
     rng = random.Random(3)
     data = [(1, t, "ann" if t % 2 else "bob", f"a{t}") for t in range(150)]
     data += [(2, None if rng.random() < 0.3 else rng.randrange(5), rng.choice(["ann", "bob", "system", None]), rng.choice([None, "", f"b{k % 300}"])) for k in range(700)]
-    data += [(3, 0, "ann", "same")] * 300 + [(4, 1, "ann", "x"), (4, 70, "bob", "y")]
+    data += [(3, 0, "ann", "same")] * 300 + [(4, 1, "ann", "x <|end|>"), (4, 70, "b<|b", "y"), (5, 0, "system", "z"), (None, 0, "ann", "q")]
     turns = spark.createDataFrame(data, "conv_id long, turn long, role string, text string").repartition(3)
     want = {}
-    for conv in (1, 2, 3, 4):
-        own = sorted((-1 if t is None else t, r or "unknown", x or "") for c, t, r, x in data if c == conv)
-        keys, seen = [], {}
-        for t, _, _ in own:
-            segment = max(t, 0) // chat.SEGMENT
-            size = sum(max(u, 0) // chat.SEGMENT == segment for u, _, _ in own)
-            keys.append((segment, seen.get(segment, 0) // chat.PART if size > chat.PART else 0))
-            seen[segment] = seen.get(segment, 0) + 1
+    for conv in (1, 2, 3, 4, 5):
+        own = sorted((-1 if t is None else t, (r or "unknown").replace("<|", "< |"), (x or "").replace("<|", "< |")) for c, t, r, x in data if c == conv)
         for who in {r for _, r, _ in own} - {"system"}:
-            for key in set(keys):
-                start, stop = keys.index(key), len(keys) - keys[::-1].index(key)
+            for part in range(-(-len(own) // chat.PART)):
+                start, stop = part * chat.PART, min(len(own), (part + 1) * chat.PART)
                 text, mask = "", []
                 for k in range(max(0, start - chat.CONTEXT), stop):
                     _, r, x = own[k]
@@ -223,9 +217,35 @@ def test_chat_long(spark):
                     if r == who and k >= start:
                         mask.append((len(text), len(text) + len(x)))
                     text += x + "\n<|end|>\n"
-                want[conv, who, *key] = (stop - start, text, mask)
-    out = {(r["conv_id"], r["perspective"], r["segment"], r["part"]): (r["n_turns"], r["text"], [tuple(m) for m in r["mask"]]) for r in chat.rotate(turns).collect()}
+                want[conv, who, part] = (stop - start, text, mask)
+    out = {(r["conv_id"], r["perspective"], r["part"]): (r["n_turns"], r["text"], [tuple(m) for m in r["mask"]]) for r in chat.rotate(turns).collect()}
     assert out == want
+    duckdb = pytest.importorskip("duckdb")
+    con = duckdb.connect()
+    con.register("conversations", turns.toPandas().astype({"conv_id": "Int64", "turn": "Int64"}))
+    sql = {(c, w, p): (n, t, m) for c, w, p, n, t, m in con.execute(chat.OP6_SQL).fetchall()}
+    assert sql == {k: (n, t, ",".join(f"{a}-{b}" for a, b in m)) for k, (n, t, m) in want.items()}
+    assert chat.rotate(turns.limit(0)).count() == 0
+
+
+def test_warc_long_and_empty(spark, tmp_path):
+    import gzip
+
+    pages = [(1, "u", "<" * 300_000), (2, "u", "<!--" * 100_000), (3, None, "<script>" * 50_000 + "x"), (4, "u", "<title>" * 50_000), (5, "u", 'href="' * 50_000), (5, "u", "<p>a</p><!-- b --><style>c</style>d &lt;e")]
+    docs = spark.createDataFrame(pages, "page_id long, url string, html string")
+    out = warc.derivatives(warc.responses(docs))
+    text = sorted((r["source_digest"], r["block"]) for r in out.where("type = 'conversion'").collect())
+    assert "a\nd <e" in [b for _, b in text] and len(text) == 6
+    meta = [r["block"] for r in out.where("type = 'metadata'").collect()]
+    assert all("source-header: HTTP/1.1 200 OK" in b and "source-header: Content-Length: " in b for b in meta)
+    small = warc.derivatives(warc.responses(docs.where("page_id = 5")))
+    data = "".join(r["record"] for r in warc.serialised(small).collect()).encode()
+    (tmp_path / "x.warc.gz").write_bytes(gzip.compress(data))
+    (tmp_path / "y.warc").write_bytes(data + b"WARC/1.1\r\nContent-Length: many\r\n\r\n")
+    back = warc.read_warc(spark, str(tmp_path)).collect()
+    assert len(back) == 8 and {(r["record_id"], r["source_digest"], r["block"]) for r in back} == {(r["record_id"], r["source_digest"], r["block"]) for r in small.collect()}
+    assert all("Content-Type: text/html; charset=utf-8" in r["source_headers"] for r in back)
+    assert warc.derivatives(warc.responses(docs.limit(0))).count() == 0
 
 
 def test_factors_within_runs():
