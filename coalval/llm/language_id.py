@@ -131,19 +131,43 @@ def fold(id_col: str, folds: int) -> Column:
     return F.crc32(F.col(id_col).cast("string")) % folds
 
 
-def fit(docs: DataFrame, where: Column, rows: int = 4000, chars: int = 20_000, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> LanguageModel:
-    """Train on the first ``rows`` labelled rows in hash order, of each at most ``chars`` characters (the bound of the
-    sample that reaches the driver). Null languages and null texts teach nothing."""
-    src = docs.where(where & F.col(lang_col).isNotNull() & F.col(text_col).isNotNull())
-    chosen = src.select(F.col(id_col).alias("i"), F.xxhash64(F.col(id_col)).alias("h")).orderBy("h", "i").limit(rows)
-    named = F.broadcast(docs.sparkSession.createDataFrame(chosen.collect(), chosen.schema))  # at most ``rows`` ids
-    sample = src.join(named, F.col(id_col) == F.col("i")).select(F.substring(text_col, 1, chars).alias("t"), F.col(lang_col).alias("l"), "h").collect()
+#: Windows over a longer text that ``fit`` takes its characters from.
+WINDOWS = 8
+
+
+def fit(docs: DataFrame, where: Column, rows: int = 4000, chars: int = 20_000, languages: int = 1000, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> LanguageModel:
+    """Train on labelled rows, of each language the first in hash order, ``rows`` in all where the languages have them (a
+    rare language has all its rows in). Of a text of over ``chars`` characters WINDOWS windows spread over the whole of it
+    are taken. These, and at most ``languages`` (the most frequent), bound the sample that reaches the driver.
+    Null languages and null texts teach nothing; an id that repeats teaches once."""
+    src = docs.where(where & F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).alias("i"), F.col(lang_col).alias("l"), F.col(text_col).alias("t"))
+    counts = src.groupBy("l").count().orderBy(F.desc("count"), "l").limit(languages).collect()
+    share = max(1, rows // max(1, len(counts)))
+    marks = F.xxhash64("i")
+    chosen = []
+    if counts:
+        # about a half more than a language's share by their hash, of which the driver keeps the first
+        part = docs.sparkSession.createDataFrame([(r["l"], min(1.0, (1.5 * share + 30) / r["count"])) for r in counts], "l string, part double")
+        low = src.select("i", "l", marks.alias("h")).join(F.broadcast(part), "l").where("pmod(h, 1000003) < part * 1000003").select("i", "l", "h").distinct()
+        seen: dict[str, int] = {}
+        for r in sorted(low.collect(), key=lambda r: (r["h"] % 1000003, r["h"], r["i"])):
+            seen[r["l"]] = seen.get(r["l"], 0) + 1
+            if seen[r["l"]] <= share:
+                chosen.append((r["i"], r["h"]))
+    named = F.broadcast(docs.sparkSession.createDataFrame(chosen, docs.select(F.col(id_col).alias("i"), marks.alias("h") if id_col == "i" else F.xxhash64(F.col(id_col)).alias("h")).schema))
+    size = chars // WINDOWS
+    piece = F.expr(f"CASE WHEN length(t) <= {chars} THEN t ELSE array_join(transform(sequence(0, {WINDOWS - 1}), j -> substring(t, CAST(1 + j * (length(t) - {size}) div {WINDOWS - 1} AS int), {size})), ' ') END").alias("t")
+    sample = src.join(named, "i").select("i", "l", "h", piece).groupBy("i", "h").agg(F.max_by("t", F.struct("l", "t")).alias("t"), F.max("l").alias("l")).collect()
     sample.sort(key=lambda r: (r["h"], r["t"]))
     return train([r["t"].encode() for r in sample], [r["l"] for r in sample])
 
 
 def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, lang_pred, score, rejected) of whole texts, row by row. Null, empty and letterless texts: 'und', 0, rejected."""
+    """(id, lang_pred, score, rejected) of whole texts, row by row. Null, empty and letterless texts: 'und', 0, rejected.
+
+    Equal texts have equal rows; rows that repeat an id are rows of their own; an empty table gives an empty result; other
+    columns are not read. A model without languages predicts ``und``.
+    """
     kind = docs.schema[id_col].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

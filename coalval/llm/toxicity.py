@@ -249,17 +249,43 @@ def platt(d: np.ndarray, y: np.ndarray, steps: int = 100) -> tuple[float, float]
     return float(w[0]), float(w[1])
 
 
-def fit(docs: DataFrame, labels: DataFrame, folds: int = 5, held: int = 0, rows: int = 2500, chars: int = 20_000) -> ToxicModel:
-    """Train on the first ``rows`` toxic and as many clean labelled rows of the other folds, in hash order, of each at
-    most ``chars`` characters: the bound of the sample that reaches the driver. Null labels and texts teach nothing.
-    The prior of the labels is put back by their share among all labelled rows of those folds."""
+def cross_validated(texts: list[str], labels: list[int], landmarks: tuple[int, ...] = (24, 32, 40), folds: int = 3) -> dict[int, float]:
+    """Area under the curve for each number of landmarks, over folds of learning rows alone: how ``train``'s default is chosen."""
+    y, out = np.array(labels), {}
+    for n in landmarks:
+        score = np.zeros(len(y))
+        for k in range(folds):
+            own = np.arange(len(y)) % folds == k
+            model = train([t for t, o in zip(texts, own, strict=True) if not o], y[~own].tolist(), n)
+            score[own] = model.decisions([t for t, o in zip(texts, own, strict=True) if o])
+        rank = score.argsort().argsort()[y > 0] + 1.0
+        n1, n0 = int((y > 0).sum()), int((y == 0).sum())
+        out[n] = float((rank.sum() - n1 * (n1 + 1) / 2) / max(1, n1 * n0))
+    return out
+
+
+def sample_rows(docs: DataFrame, labels: DataFrame, folds: int = 5, held: int = 0, rows: int = 2500, total: int = 64 << 20) -> list[tuple[str, int]]:
+    """Whole texts and labels that ``fit`` learns from, and nothing else reaches the driver: of each label the first ``rows``
+    labelled rows of the other folds in hash order, as long as their texts hold at most ``total`` bytes together."""
     own = labels.where((fold("doc_id", folds) != held) & F.col("toxic").isNotNull()).select("doc_id", "toxic")
     sample = []
     for label in (1, 0):
-        chosen = own.where(F.col("toxic") == label).select("doc_id", F.xxhash64("doc_id").alias("h")).orderBy("h", "doc_id").limit(rows)
+        chosen = own.where(F.col("toxic") == label).select("doc_id", F.xxhash64("doc_id").alias("h")).distinct().orderBy("h", "doc_id").limit(rows)
         named = F.broadcast(docs.sparkSession.createDataFrame(chosen.collect(), chosen.schema))  # at most ``rows`` ids
-        found = docs.where(F.col("text").isNotNull()).select("doc_id", F.substring("text", 1, chars).alias("t")).join(named, "doc_id").collect()
-        sample += [(r["t"], label) for r in sorted(found, key=lambda r: (r["h"], r["t"]))]
+        found = docs.where(F.col("text").isNotNull()).select("doc_id", "text").join(named, "doc_id").groupBy("doc_id", "h").agg(F.max("text").alias("t"))
+        sizes = sorted((r["h"], r["doc_id"], r["n"]) for r in found.select("h", "doc_id", F.octet_length("t").alias("n")).collect())
+        fits = [i for (_, i, _), upto in zip(sizes, np.cumsum([n for _, _, n in sizes]).tolist(), strict=True) if upto <= total]
+        texts = found.where(F.col("doc_id").isin(fits)).collect() if len(fits) < len(sizes) else found.collect()
+        sample += [(r["t"], label) for r in sorted(texts, key=lambda r: (r["h"], r["t"]))]
+    return sample
+
+
+def fit(docs: DataFrame, labels: DataFrame, folds: int = 5, held: int = 0, rows: int = 2500, total: int = 64 << 20) -> ToxicModel:
+    """Train on the whole texts of ``sample_rows`` (its bound: ``rows`` of each label, ``total`` bytes of each). Null labels and
+    texts teach nothing, an id that repeats teaches once. The prior of the labels is put back by their share among all
+    labelled rows of those folds. Without labelled rows, or with one label alone, the score is constant or near it."""
+    own = labels.where((fold("doc_id", folds) != held) & F.col("toxic").isNotNull())
+    sample = sample_rows(docs, labels, folds, held, rows, total)
     counts = {r["toxic"]: r["count"] for r in own.groupBy("toxic").count().collect()}
     model = train([t for t, _ in sample], [y for _, y in sample])
     n1, n0 = sum(y for _, y in sample), sum(1 - y for _, y in sample)
@@ -269,7 +295,11 @@ def fit(docs: DataFrame, labels: DataFrame, folds: int = 5, held: int = 0, rows:
 
 
 def score_toxicity(docs: DataFrame, model: ToxicModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, score) of whole texts, row by row; null and empty texts have the score of no toxic sentence."""
+    """(id, score) of whole texts, row by row; null and empty texts have the score of no toxic sentence.
+
+    A word of over PIECE characters counts as its overlapping pieces, whose values are added. Equal texts have equal scores;
+    rows that repeat an id are rows of their own; an empty table gives an empty result; other columns are not read.
+    """
     kind = docs.schema[id_col].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -6,6 +6,7 @@ import re
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from coalval.llm import bpe, chat, decontaminate, exact_dedup, language_id, partenum_join, substring_dedup, suffix_dedup, toxicity, warc
 
@@ -181,6 +182,100 @@ def test_toxicity(spark):
     assert min(out[1], out[3]) > max(out[2], out[5]) and out[4] > out[2] and out[5] == out[6]
 
 
+def test_subsequence_kernel_by_enumeration():
+    from itertools import combinations
+
+    def direct(s, t, n, decay):
+        pairs = ((a, b) for a in combinations(range(len(s)), n) for b in combinations(range(len(t)), n))
+        return sum(decay ** (a[-1] - a[0] + 1 + b[-1] - b[0] + 1) for a, b in pairs if all(s[i] == t[j] for i, j in zip(a, b, strict=True)))
+
+    words = ["", "ab", "abc", "aabcb", "xyxyx", "b-a-c", "cabbage"]
+    got_ = toxicity.subsequence_kernel(words, words)
+    for i, s in enumerate(words):
+        assert abs(toxicity.self_kernel([s])[0] - direct(s, s, 3, 0.6)) < 1e-9
+        for j, t in enumerate(words):
+            assert abs(got_[i, j] - direct(s, t, 3, 0.6)) < 1e-5
+
+
+def test_learned_operators_edges(spark, tmp_path):
+    """Empty tables, one label alone, repeated and null ids, clashing columns, and held-out accuracy on a fixture."""
+    rng = random.Random(2)
+    words = {"en": "the cat and a dog went home with some bread".split(), "de": "der hund und die katze gehen nach hause mit brot".split(), "xx": "zq wq kq pq".split()}
+    data = [(i, " ".join(rng.choice(words[x]) for _ in range(30)), x) for i, x in enumerate(["en", "de"] * 150 + ["xx"] * 6)]
+    docs = spark.createDataFrame(data + [(0, data[0][1], "en"), (None, "the dog", None), (901, "", "en")], "doc_id long, text string, lang string").selectExpr("*", "1 AS score", "'k' AS i")
+    model = language_id.fit(docs, language_id.fold("doc_id", 4) != 2)
+    assert model.languages == ["de", "en", "xx"]
+    held = docs.where(language_id.fold("doc_id", 4) == 2)
+    out = language_id.identify(held, model).join(held.select("doc_id", "lang", "text").where("text <> ''"), "doc_id")
+    assert out.where("lang_pred <> lang AND lang <> 'xx'").count() == 0
+    assert language_id.identify(docs, model).count() == docs.count() and language_id.identify(docs.limit(0), model).count() == 0
+    assert language_id.keep_identified(docs, model).columns == docs.columns
+    none = language_id.fit(docs.limit(0), language_id.fold("doc_id", 4) != 2)
+    assert {r["lang_pred"] for r in language_id.identify(docs, none).collect()} == {"und"}
+    labels = spark.createDataFrame([(i, int(i % 3 == 0)) for i, _, _ in data] + [(0, 1), (1, None), (None, 1)], "doc_id long, toxic int")
+    texts = docs.withColumn("text", F.when(F.col("doc_id") % 3 == 0, F.concat("text", F.lit(". you blockhead"))).otherwise(F.col("text")))
+    scored = toxicity.score_toxicity(texts, toxicity.fit(texts, labels)).collect()
+    assert len(scored) == docs.count()
+    right = [(r["score"] >= 0.5) == (r["doc_id"] % 3 == 0) for r in scored if r["doc_id"] is not None and r["doc_id"] < 900]
+    assert sum(right) >= 0.97 * len(right)
+    for some in (labels.limit(0), labels.where("toxic = 1"), labels.where("toxic = 0")):
+        assert all(0 <= r["score"] <= 1 for r in toxicity.score_toxicity(texts, toxicity.fit(texts, some)).collect())
+    assert toxicity.score_toxicity(texts.limit(0), toxicity.fit(texts, labels.limit(0))).count() == 0
+    long = " ".join(["tree"] * 30_000) + ". you blockhead"
+    assert ("blockhead" in toxicity.sample_rows(spark.createDataFrame([(1, long)], "doc_id long, text string"), spark.createDataFrame([(1, 1)], "doc_id long, toxic int"))[0][0])
+
+
+def test_folded_table_is_the_average():
+    model = language_id.train([b"the cat and the dog " * 5, b"der hund und die katze " * 5] * 40, ["en", "de"] * 40)
+    text = "The d\u00f6g 7 und".encode()
+    data = np.frombuffer(language_id.plain(text), np.uint8)
+    hashes = np.concatenate(language_id.subwords(data))
+    assert np.allclose(model.logits([b"x", text, b""])[1], model.table[hashes].astype(float).mean(axis=0) + model.bias, atol=1e-6)
+
+
+def test_pipeline_by_brute_force(spark, tmp_path):
+    """run() on a small corpus against each stage done plainly in turn."""
+    import corpus_pipeline
+    from coalval.llm import common
+
+    tokenizers = pytest.importorskip("tokenizers")
+    rng = random.Random(9)
+    words = {"en": [f"{a}the{b}" for a in "abcd" for b in "xyzw"], "de": [f"{a}\u00fcnd{b}" for a in "abcd" for b in "xyzw"]}
+    data = [(i, " ".join(rng.choice(words[x]) for _ in range(60)), x) for i, x in enumerate(["en", "de"] * 60)]
+    data += [(200 + i, data[i][1], data[i][2]) for i in range(5)]
+    data += [(300 + i, data[i][1] + f" tail{i}", data[i][2]) for i in range(20, 26)] + [(400, None, "en"), (401, "123 !", None), (402, "", "de")]
+    docs = spark.createDataFrame([(i, t, x, "s") for i, t, x in data], "doc_id long, text string, lang string, source string")
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    bench = [(1, " ".join(data[40][1].split()[5:25])), (2, "never there at all")]
+    spark.createDataFrame(bench, "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    model = language_id.fit(common.documents(spark, str(tmp_path)), language_id.fold("doc_id", 4) != 2)
+    _, _, rejected = model.predict([(t or "").encode() for _, t, _ in data])
+    left = [(i, t) for (i, t, _), r in zip(data, rejected, strict=True) if not r]
+    left = [(i, t) for i, t in left if i == max(j for j, s in left if s == t)]
+    sets = {i: {tuple(t.split()[k : k + 5]) for k in range(len(t.split()) - 4)} for i, t in left}
+    left = [(i, t) for i, t in left if not any(j < i and 100 * len(sets[i] & s) >= 80 * len(sets[i] | s) for j, s in sets.items())]
+    grams = {tuple(t.split()[k : k + 13]) for _, t in bench for k in range(max(1, len(t.split()) - 12))}
+
+    def hit(t):
+        w = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", t.lower())
+        places = {k + d for g in grams for k in range(len(w)) if tuple(w[k : k + len(g)]) == g for d in range(len(g))}
+        return bool(places) and 20 * len(places) >= len(w)
+
+    left = {i: t for i, t in left if not hit(t)}
+    assert 40 not in left and 200 in left and 0 not in left and 320 not in left and 20 in left
+    t = tokenizers.Tokenizer.from_file(bpe.public_vocabulary())
+    out = {r["doc_id"]: (r["n_tokens"], r["ids_sha256"]) for r in corpus_pipeline.run(spark, str(tmp_path)).collect()}
+    want = {}
+    for i, text in left.items():
+        ids = t.encode(text, add_special_tokens=False).ids
+        want[i] = (len(ids), hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest())
+    assert out == want
+    kept = spark.read.parquet(str(tmp_path / "documents.parquet"))
+    for _, stage in corpus_pipeline.STAGES[:-1]:
+        kept = stage(spark, kept, str(tmp_path))
+        assert kept.columns == docs.columns
+
+
 def test_warc_and_chat(spark, tmp_path):
     pages = spark.createDataFrame([(1, "http://a/", "<html><title>T</title><p>x &amp; y</p><a href=\"/b\">l</a></html>"), (2, None, None)], "page_id long, url string, html string")
     out = warc.derivatives(warc.responses(pages)).collect()
