@@ -75,7 +75,7 @@ class Settled:
         try:
             if before is not None:
                 conf.set(FREE, "true")
-            df.write.option("compression", "zstd").parquet(path)
+            df.select("*").write.option("compression", "zstd").parquet(path)  # the setting counts where a plan is made
         finally:
             if before is not None:
                 conf.set(FREE, before)
