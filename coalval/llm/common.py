@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import hashlib
 import tempfile
 import uuid
@@ -67,8 +68,9 @@ class Settled:
     def __init__(self, spark: SparkSession) -> None:
         self.spark, self.paths = spark, {}
 
-    def __call__(self, df: DataFrame, *used: DataFrame) -> DataFrame:
-        """``df`` as a table; the tables ``used`` go."""
+    def __call__(self, df: DataFrame, *used: DataFrame, heavy: bool = False) -> DataFrame:
+        """``df`` as a table; the tables ``used`` go. ``heavy``: much was shuffled, so the driver collects its garbage at once,
+        which frees the shuffles that the setting doesn't reach (those below Python stages)."""
         path = f"{shared_folder(self.spark)}/{uuid.uuid4().hex}"
         conf = self.spark.conf
         before = conf.get(FREE, None)
@@ -82,6 +84,9 @@ class Settled:
         out = self.spark.read.schema(df.schema).parquet(path)
         self.paths[id(out)] = (out, path)
         self.drop(*used)
+        if heavy:
+            gc.collect()
+            self.spark.sparkContext._jvm.System.gc()
         return out
 
     def drop(self, *tables: DataFrame) -> None:

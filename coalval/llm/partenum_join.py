@@ -442,7 +442,7 @@ def similarity_classes(docs: DataFrame, shingle: int = 5, percent: int = 80, id_
     every = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("body"))
     docs = every.where("id IS NOT NULL")
     keep = Settled(docs.sparkSession)
-    raw = keep(candidate_rows(docs, shingle, percent))
+    raw = keep(candidate_rows(docs, shingle, percent), heavy=True)
     sets = raw.where(F.col("kind") == SET).select(F.col("a").alias("id"), "n", "sketch")
     links = keep(raw.where(F.col("kind") == SAME).select("a", "b").distinct())
     alone = links.select(F.col("b").alias("id")).distinct()  # not the first of its equals
@@ -467,7 +467,7 @@ def similarity_classes(docs: DataFrame, shingle: int = 5, percent: int = 80, id_
         spread = keep(spread)
         if near is None:
             named = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).union(member.select("id")).distinct()
-            near = keep(docs.join(named, "id", "left_semi"))  # whole texts move once
+            near = keep(docs.join(named, "id", "left_semi"), heavy=True)  # whole texts move once
         links, classes = united(keep, near, spread, shingle, percent, links, classes, not level)
         rest = keep(apart(pairs.join(spread, ["a", "b"], "left_anti"), classes), pairs, spread)
         links, classes = united(keep, near, rest, shingle, percent, links, classes)
@@ -480,7 +480,7 @@ def similarity_classes(docs: DataFrame, shingle: int = 5, percent: int = 80, id_
         sizes = led.groupBy("sig").agg(F.count(F.lit(1)).alias("m")).agg(F.sum("m"), F.sum(F.col("m") * F.col("m"))).first()
         before, left = left, sizes[1] / sizes[0]
         if left > WIDE and level < levels - 1 and (before is None or 2 * left <= before):
-            rows = keep(candidate_rows(near.join(led.select("id").distinct(), "id", "left_semi"), shingle, percent, level + 1), led)
+            rows = keep(candidate_rows(near.join(led.select("id").distinct(), "id", "left_semi"), shingle, percent, level + 1), led, heavy=True)
             continue
         rest = keep(close_pairs(led, sets, percent), led)
         links, classes = united(keep, near, rest, shingle, percent, links, classes)

@@ -205,4 +205,4 @@ def repeated_spans(docs: DataFrame, runs_of: Callable[[pa.RecordBatch], Iterator
             yield from span_batches(np.concatenate(found))
 
     blobs = map_arrow(docs, forward, "bucket int, blob binary")
-    return Settled(docs.sparkSession)(map_arrow(blobs.repartition(buckets, "bucket"), backward, SPAN_FIELDS))
+    return Settled(docs.sparkSession)(map_arrow(blobs.repartition(buckets, "bucket"), backward, SPAN_FIELDS), heavy=True)
