@@ -5,6 +5,7 @@ from __future__ import annotations
 import gc
 import hashlib
 import tempfile
+import time
 import uuid
 from collections.abc import Iterator
 
@@ -85,8 +86,10 @@ class Settled:
         self.paths[id(out)] = (out, path)
         self.drop(*used)
         if heavy:
-            gc.collect()
-            self.spark.sparkContext._jvm.System.gc()
+            for pause in (0.5, 0.2):  # the listeners hold a plan a moment longer
+                time.sleep(pause)
+                gc.collect()
+                self.spark.sparkContext._jvm.System.gc()
         return out
 
     def drop(self, *tables: DataFrame) -> None:
