@@ -3,12 +3,14 @@
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from coalval.games import Game
 from coalval.sampling import size_of, uniform
+from coalval.shipping import ship
 from coalval.weights import SizeWeights
 
 
@@ -80,22 +82,21 @@ def kernel_moments(spark: SparkSession, game: Game, m: int, paired: bool = False
 
 
 def kernel_ls(spark: SparkSession, game: Game, m: int, paired: bool = False, seed: int = 42, runs: int = 1) -> DataFrame:
-    """Least squares under the sum constraint; the n x n moments of each run are solved on the driver (n is bounded by
-    the moments' own size)."""
+    """Least squares under the sum constraint; each run's n x n moments are solved in a task of their own, none on the driver."""
     n = game.n
     ends = game.evaluate(spark.createDataFrame([(0, 0, []), (0, 1, list(range(1, n + 1)))], "run_id int, t long, members array<int>")).orderBy("t").collect()
     v0, v1 = ends[0]["u"], ends[1]["u"]
-    by: dict[int, tuple] = {}
-    for r in kernel_moments(spark, game, m, paired, seed, runs).collect():
-        a, b = by.setdefault(r["run_id"], (np.zeros((n, n)), np.zeros(n)))
-        if r["j"]:
-            a[r["i"] - 1, r["j"] - 1] = r["a"]
-        else:
-            b[r["i"] - 1] = r["b"] - v0 * r["a"]
-    out = []
-    for run, (a, b) in by.items():
-        a = a + 1e-9 * np.eye(n)
+
+    def solve(rows: pd.DataFrame) -> pd.DataFrame:
+        a, b = np.zeros((n, n)), np.zeros(n)
+        i, j = rows["i"].to_numpy() - 1, rows["j"].to_numpy() - 1
+        both = j >= 0
+        a[i[both], j[both]] = rows["a"].to_numpy()[both]
+        b[i[~both]] = (rows["b"] - v0 * rows["a"]).to_numpy()[~both]
+        a += 1e-9 * np.eye(n)
         x, one = np.linalg.solve(a, b), np.linalg.solve(a, np.ones(n))
         phi = x - one * (x.sum() - (v1 - v0)) / one.sum()
-        out += [(run, i, float(v)) for i, v in enumerate(phi, 1)]
-    return spark.createDataFrame(out, "run_id int, player int, phi double")
+        return pd.DataFrame({"run_id": np.full(n, rows["run_id"].iloc[0], np.int32), "player": np.arange(1, n + 1, dtype=np.int32), "phi": phi})
+
+    ship(spark)
+    return kernel_moments(spark, game, m, paired, seed, runs).groupBy("run_id").applyInPandas(solve, "run_id int, player int, phi double")

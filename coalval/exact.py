@@ -109,3 +109,33 @@ def voting_values(weights: list[int], p: SizeWeights, quota: int | None = None)
 def check_axioms(values: DataFrame, full: float, empty: float = 0.0) -> DataFrame:
     """(sum_phi, target, residual) of efficiency, which Shapley values keep and others generally don't."""
     return values.agg(F.sum("phi").alias("sum_phi")).select("sum_phi", F.lit(full - empty).alias("target"), (F.col("sum_phi") - F.lit(full - empty)).alias("residual"))
+
+
+def symmetric_pairs(table: DataFrame, n: int) -> DataFrame:
+    """(i, j) of players, i < j, that every coalition without both gains as much from."""
+    base = table.select("mask", F.col("u").cast("double").alias("u"))
+    rows = base.select("mask", F.explode(F.sequence(F.lit(1), F.lit(n))).alias("i")).select("mask", "i", F.explode(F.sequence(F.lit(1), F.lit(n))).alias("j"))
+    rows = rows.where("i < j AND (mask & (shiftleft(1L, i - 1) | shiftleft(1L, j - 1))) = 0").selectExpr("i", "j", "mask | shiftleft(1L, i - 1) AS a", "mask | shiftleft(1L, j - 1) AS b")
+    both = rows.join(base.selectExpr("mask AS a", "u AS x"), "a").join(base.selectExpr("mask AS b", "u AS y"), "b")
+    return both.groupBy("i", "j").agg(F.max(F.abs(F.col("x") - F.col("y"))).alias("gap")).where("gap = 0").select("i", "j")
+
+
+def check_symmetry(table: DataFrame, n: int, values: DataFrame) -> DataFrame:
+    """(i, j, residual): difference of the values of symmetric players, 0 for any semivalue."""
+    x, y = (values.select(F.col("player").alias(c), F.col("phi").alias(f"p{c}")) for c in ("i", "j"))
+    return symmetric_pairs(table, n).join(x, "i").join(y, "j").select("i", "j", (F.col("pi") - F.col("pj")).alias("residual"))
+
+
+def check_dummy(table: DataFrame, n: int, values: DataFrame) -> DataFrame:
+    """(player, alone, residual): of players that add the same to every coalition, the value less that."""
+    base = table.select("mask", F.col("u").cast("double").alias("u"))
+    rows = base.select("mask", "u", F.explode(F.sequence(F.lit(1), F.lit(n))).alias("player")).where("(mask & shiftleft(1L, player - 1)) = 0").withColumn("b", F.expr("mask | shiftleft(1L, player - 1)"))
+    gain = rows.join(base.selectExpr("mask AS b", "u AS v"), "b").groupBy("player").agg(F.min(F.expr("v - u")).alias("low"), F.max(F.expr("v - u")).alias("high")).where("low = high")
+    return gain.join(values.select("player", "phi"), "player").select("player", F.col("low").alias("alone"), (F.col("phi") - F.col("low")).alias("residual"))
+
+
+def check_additivity(one: DataFrame, other: DataFrame, p: SizeWeights) -> DataFrame:
+    """(player, residual): values of the sum of two games less the sum of their values."""
+    both = one.join(other.select("mask", F.col("u").alias("v")), "mask").select("mask", (F.col("u") + F.col("v")).alias("u"))
+    a, b, c = (exact_by_subsets(t, p) for t in (one, other, both))
+    return c.join(a.withColumnRenamed("phi", "x"), "player").join(b.withColumnRenamed("phi", "y"), "player").select("player", (F.col("phi") - F.col("x") - F.col("y")).alias("residual"))

@@ -127,3 +127,11 @@ def pilot_means(spark: SparkSession, game: Game, p: SizeWeights, m: int, seed: i
     rows = estimators.sampled(spark, game, p, m, seed).groupBy("k").agg(F.avg("u").alias("mean")).collect()
     by = {r["k"]: r["mean"] for r in rows}
     return [by.get(k, 0.0) for k in range(1, p.n + 1)]
+
+
+def pilot_spread(spark: SparkSession, game: Game, p: SizeWeights, strata, m: int, seed: int = 99) -> list[float]:
+    """Standard deviation of the utility within each band from a pilot (0 where it has no two draws), for ``alloc='neyman'``."""
+    plan = estimators.schedule_of(p, strata, estimators.allocate(strata, p, m))
+    rows = game.evaluate(draws(spark, game.n, m, None, plan, seed)).groupBy("stratum").agg(F.stddev_samp("u").alias("s")).collect()  # one row a band
+    by = {r["stratum"]: r["s"] or 0.0 for r in rows}
+    return [by.get(r, 0.0) for r in range(1, len(strata.bands) + 1)]

@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -82,10 +83,24 @@ def coverage(name: str, n: int, reach: DataFrame, key: tuple[str, ...] = ("run_i
     return Game(name, n, run)
 
 
+def coverage_by_mask(name: str, n: int, reach: DataFrame, most: int = 1 << 18) -> Game:
+    """As ``coverage``, for at most 62 players: items are counted by the set of players that reach them, and the draws meet
+    these groups. They are broadcast only if there are at most ``most``; beyond, the draws are joined with the items."""
+    masks = reach.where(f"player BETWEEN 1 AND {n}").select("item", F.expr("shiftleft(1L, player - 1)").alias("bit")).groupBy("item").agg(F.bit_or("bit").alias("who"))
+    groups = masks.groupBy("who").agg(F.count(F.lit(1)).alias("items"))
+    if n > 62 or groups.limit(most + 1).count() > most:
+        return coverage(name, n, reach)
+
+    def run(df: DataFrame) -> DataFrame:
+        own = df.withColumn("mask", F.expr("aggregate(filter(members, i -> i > 0), 0L, (s, i) -> s | shiftleft(1L, i - 1))"))
+        worth = own.select("mask").distinct().join(F.broadcast(groups), F.expr("(mask & who) <> 0"), "left").groupBy("mask").agg(F.coalesce(F.sum("items"), F.lit(0)).cast("double").alias("u"))
+        return own.join(worth, "mask").drop("mask")
+
+    return Game(name, n, run)
+
+
 def python_utility(name: str, n: int, function: Callable[[list[int]], float]) -> Game:
     """Any Python function of the member ids, in Arrow batches."""
-    import pandas as pd
-
     @F.pandas_udf("double")
     def value(members: pd.Series) -> pd.Series:
         return members.map(lambda m: float(function([int(i) for i in m if i > 0])))

@@ -107,3 +107,17 @@ def monotone_sizes(cells: DataFrame) -> DataFrame:
     w = Window.partitionBy("run_id", "player").orderBy("stratum")
     rows = cells.withColumn("mean", F.col("sum_u") / F.col("cnt"))
     return rows.withColumn("up", F.col("mean") >= F.coalesce(F.lag("mean").over(w), F.col("mean"))).groupBy("run_id", "player").agg(F.bool_and("up").alias("rising"))
+
+
+def ledger(samples: DataFrame) -> DataFrame:
+    """(run_id, draws, evaluations, distinct_coalitions, memo_hits) of evaluated draws: with a memo by coalition, only the
+    distinct ones are evaluated."""
+    each = samples.groupBy("run_id", F.expr("filter(members, i -> i > 0)").alias("members")).agg(F.count(F.lit(1)).alias("c"))
+    return each.groupBy("run_id").agg(F.sum("c").alias("draws"), F.sum("c").alias("evaluations"), F.count(F.lit(1)).alias("distinct_coalitions"), F.sum(F.col("c") - 1).alias("memo_hits"))
+
+
+def empty_cells(cells: DataFrame, n: int, strata: int) -> DataFrame:
+    """(run_id, player, stratum) without a draw."""
+    runs = cells.select("run_id").distinct()
+    grid = runs.select("run_id", F.explode(F.sequence(F.lit(0), F.lit(n))).alias("player")).select("run_id", "player", F.explode(F.sequence(F.lit(1), F.lit(strata))).alias("stratum"))
+    return grid.join(cells, ["run_id", "player", "stratum"], "left_anti")

@@ -80,7 +80,9 @@ def test_estimators_near_truth(spark):
     same = estimators.pooled(spark, game, p, 500)
     assert phi(one) == pytest.approx(phi(same))
     for f in (baselines.perm_mc, baselines.complement_mc, baselines.kernel_ls):
-        assert measures.rmse(f(spark, game, 4000), truth).first()["rmse"] < 0.5 if f is not baselines.kernel_ls else True
+        assert measures.rmse(f(spark, game, 4000), truth).first()["rmse"] < 0.5
+    paired = measures.rmse(baselines.kernel_ls(spark, game, 4000, paired=True), truth).first()["rmse"]
+    assert paired < measures.rmse(baselines.kernel_ls(spark, game, 500), truth).first()["rmse"]
 
 
 def test_bounds():
