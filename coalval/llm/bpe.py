@@ -22,8 +22,8 @@ from coalval.llm.common import documents, sha256, text_slices, texts_of
 from coalval.shipping import map_arrow
 
 NONE = np.int64(1) << 62
-FLUSH = 4 << 20
-KEPT_WORDS = 600_000
+FLUSH = 2 << 20
+KEPT_WORDS = 200_000
 _MODELS: dict[int, BpeModel] = {}
 
 

@@ -23,7 +23,7 @@ from coalval.llm.language_id import fold
 from coalval.shipping import map_arrow
 
 FLUSH = 4 << 20
-KEPT_UNITS = 700_000
+KEPT_UNITS = 300_000
 #: Words' values of the model that this process used last.
 SHARED: dict = {}
 SENTENCE = re.compile(r"[.!?;\n\r]+(?=\s|$)|\n")
