@@ -9,6 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from coalval import blocks
 from coalval.games import Game
 from coalval.sampling import draws
 from coalval.strata import Stratification, allocate, band_count, equal_mass_bands
@@ -59,21 +60,34 @@ def sampled(spark: SparkSession, game: Game, p: SizeWeights, m: int, seed: int =
     return game.evaluate(draws(spark, game.n, m, law or p.q, seed=seed, runs=runs))
 
 
-def pooled(spark: SparkSession, game: Game, p: SizeWeights, m: int, seed: int = 42, runs: int = 1) -> DataFrame:
+def cells_of(spark: SparkSession, game: Game, m: int, law: list[float] | None, plan: list[tuple[int, list[int], list[float]]] | None = None, seed: int = 42, runs: int = 1, engine: str = "hash", flat: bool = False) -> DataFrame:
+    """Cells of m draws a run. ``engine='hash'`` draws by keyed hashes, which SQL can repeat, and explodes members;
+    ``'blocks'`` draws and adds up matrices in the tasks, for games that score them: quicker for many players."""
+    if engine == "blocks":
+        if game.score is None:
+            raise ValueError(f"{game.name} does not score blocks")
+        return blocks.cells(spark, game, m, law, plan, seed, runs, flat)
+    if engine != "hash":
+        raise ValueError(engine)
+    samples = game.evaluate(draws(spark, game.n, m, law, plan, seed, runs))
+    return accumulate(samples.withColumn("stratum", F.lit(0)) if flat else samples)
+
+
+def pooled(spark: SparkSession, game: Game, p: SizeWeights, m: int, seed: int = 42, runs: int = 1, engine: str = "hash") -> DataFrame:
     """No strata: the mean over all draws that contain the player."""
-    return combine_pooled(accumulate(sampled(spark, game, p, m, seed, runs).withColumn("stratum", F.lit(0))), p)
+    return combine_pooled(cells_of(spark, game, m, p.q, None, seed, runs, engine, flat=True), p)
 
 
-def static_strat(spark: SparkSession, game: Game, p: SizeWeights, m: int, seed: int = 42, runs: int = 1, law: str = "uniform", empty: str = "zero") -> DataFrame:
+def static_strat(spark: SparkSession, game: Game, p: SizeWeights, m: int, seed: int = 42, runs: int = 1, law: str = "uniform", empty: str = "zero", engine: str = "hash") -> DataFrame:
     """A stratum for every size, as many draws for each; cells without draws count as 0."""
     sizes = [1 / p.n] * p.n if law == "uniform" else p.q
-    cells = accumulate(sampled(spark, game, p, m, seed, runs, sizes))
+    cells = cells_of(spark, game, m, sizes, None, seed, runs, engine)
     return combine_strata(cells, p, dict(enumerate(p.w, 1)), empty)
 
 
-def after_strat(spark: SparkSession, game: Game, p: SizeWeights, m: int, seed: int = 42, runs: int = 1) -> DataFrame:
+def after_strat(spark: SparkSession, game: Game, p: SizeWeights, m: int, seed: int = 42, runs: int = 1, engine: str = "hash") -> DataFrame:
     """Draw first, then keep each player's filled size cells and renormalise their weights."""
-    return combine_strata(accumulate(sampled(spark, game, p, m, seed, runs)), p, dict(enumerate(p.w, 1)))
+    return combine_strata(cells_of(spark, game, m, p.q, None, seed, runs, engine), p, dict(enumerate(p.w, 1)))
 
 
 def schedule_of(p: SizeWeights, strata: Stratification, counts: list[int]) -> list[tuple[int, list[int], list[float]]]:
@@ -84,12 +98,11 @@ def schedule_of(p: SizeWeights, strata: Stratification, counts: list[int]) -> li
     return out
 
 
-def before_strat(spark: SparkSession, game: Game, p: SizeWeights, m: int, seed: int = 42, runs: int = 1, bands: int | None = None, alloc: str = "q", empty: str = "renormalize", strata: Stratification | None = None, spread: list[float] | None = None) -> DataFrame:
+def before_strat(spark: SparkSession, game: Game, p: SizeWeights, m: int, seed: int = 42, runs: int = 1, bands: int | None = None, alloc: str = "q", empty: str = "renormalize", strata: Stratification | None = None, spread: list[float] | None = None, engine: str = "hash") -> DataFrame:
     """Choose few bands of sizes from the budget, then draw within each."""
     strata = strata or equal_mass_bands(p, bands or band_count(p.n, m))
     plan = schedule_of(p, strata, allocate(strata, p, m, alloc, spread))
-    samples = game.evaluate(draws(spark, game.n, m, None, plan, seed, runs))
-    return combine_strata(accumulate(samples), p, dict(enumerate(strata.omega(p), 1)), empty)
+    return combine_strata(cells_of(spark, game, m, None, plan, seed, runs, engine), p, dict(enumerate(strata.omega(p), 1)), empty)
 
 
 def evaluate_shared(samples: DataFrame, p: SizeWeights) -> dict[str, DataFrame]:

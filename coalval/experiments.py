@@ -15,15 +15,20 @@ from coalval.weights import SizeWeights
 #: Any weights: method -> estimator. Shapley alone: the baselines.
 METHODS = {"pooled": estimators.pooled, "static_strat": estimators.static_strat, "after_strat": estimators.after_strat, "before_strat": estimators.before_strat}
 SHAPLEY_ONLY = {
-    "perm_mc": lambda s, g, p, m, seed=42, runs=1: baselines.perm_mc(s, g, m, seed=seed, runs=runs),
-    "complement_mc": lambda s, g, p, m, seed=42, runs=1: baselines.complement_mc(s, g, m, seed=seed, runs=runs),
-    "kernel_ls": lambda s, g, p, m, seed=42, runs=1: baselines.kernel_ls(s, g, m, seed=seed, runs=runs),
-    "paired_kernel_ls": lambda s, g, p, m, seed=42, runs=1: baselines.kernel_ls(s, g, m, paired=True, seed=seed, runs=runs),
+    "perm_mc": lambda s, g, p, m, **more: baselines.perm_mc(s, g, m, **more),
+    "complement_mc": lambda s, g, p, m, **more: baselines.complement_mc(s, g, m, **more),
+    "kernel_ls": lambda s, g, p, m, **more: baselines.kernel_ls(s, g, m, **more),
+    "paired_kernel_ls": lambda s, g, p, m, **more: baselines.kernel_ls(s, g, m, paired=True, **more),
 }
 
 
 def estimate(spark: SparkSession, method: str, game: Game, p: SizeWeights, m: int, seed: int = 42, runs: int = 1) -> DataFrame:
-    return (METHODS | SHAPLEY_ONLY)[method](spark, game, p, m, seed=seed, runs=runs)
+    """One method's values; in blocks where the game scores them."""
+    return (METHODS | SHAPLEY_ONLY)[method](spark, game, p, m, seed=seed, runs=runs, engine=engine_of(game))
+
+
+def engine_of(game: Game) -> str:
+    return "hash" if game.score is None else "blocks"
 
 
 def union(parts: list[DataFrame]) -> DataFrame:
@@ -35,7 +40,7 @@ def union(parts: list[DataFrame]) -> DataFrame:
 
 def reference(spark: SparkSession, game: Game, p: SizeWeights, m: int, seed: int = 7) -> DataFrame:
     """Benchmark values of a game without closed form: the pooled estimate of many draws of another seed."""
-    return estimators.pooled(spark, game, p, m, seed=seed).select("player", "phi")
+    return estimators.pooled(spark, game, p, m, seed=seed, engine=engine_of(game)).select("player", "phi")
 
 
 def curve(spark: SparkSession, game: Game, p: SizeWeights, truth: DataFrame, methods: list[str], budgets: list[int], runs: int = 5) -> DataFrame:

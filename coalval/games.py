@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -16,11 +17,13 @@ IN_PLAN = 2000
 @dataclass(frozen=True)
 class Game:
     """``evaluate`` adds a double column ``u`` to rows with an array<int> column ``members`` (ids 1..n; 0 is the dummy
-    and counts for nothing)."""
+    and counts for nothing). ``score``, where a game has it, is the same utility of the rows of a boolean matrix (a column
+    for each of the players 1..n); it lets draws be made and summed in blocks."""
 
     name: str
     n: int
     evaluate: Callable[[DataFrame], DataFrame]
+    score: Callable[[np.ndarray], np.ndarray] | None = None
 
 
 def numbers(players: DataFrame, weight: str = "weight") -> list[float]:
@@ -37,17 +40,25 @@ def _mapped(values: list[float]) -> str:
 
 
 def additive(name: str, values: list[float]) -> Game:
-    return Game(name, len(values), lambda df: df.withColumn("u", F.expr(f"aggregate({_mapped(values)}, 0D, (s, x) -> s + x)")))
+    return Game(name, len(values), lambda df: df.withColumn("u", F.expr(f"aggregate({_mapped(values)}, 0D, (s, x) -> s + x)")), lambda mask: mask @ np.array(values))
 
 
 def quorum(name: str, values: list[float], quota: float | None = None) -> Game:
     """1 if twice the members' weight reaches the total (or the weight reaches the quota)."""
     test = f">= {sum(values)!r}D" if quota is None else f">= {2 * quota!r}D"
-    return Game(name, len(values), lambda df: df.withColumn("u", F.expr(f"if(2 * aggregate({_mapped(values)}, 0D, (s, x) -> s + x) {test}, 1D, 0D)")))
+    need = sum(values) if quota is None else 2 * quota
+    return Game(name, len(values), lambda df: df.withColumn("u", F.expr(f"if(2 * aggregate({_mapped(values)}, 0D, (s, x) -> s + x) {test}, 1D, 0D)")), lambda mask: (2 * (mask @ np.array(values)) >= need).astype(np.float64))
 
 
 def largest(name: str, values: list[float]) -> Game:
-    return Game(name, len(values), lambda df: df.withColumn("u", F.expr(f"coalesce(array_max({_mapped(values)}), 0D)")))
+    own = np.array(values)
+    low = min(0.0, own.min(initial=0.0)) - 1.0
+
+    def score(mask: np.ndarray) -> np.ndarray:  # the dummy's 0 is left out: it only counts where costs are negative
+        best = np.where(mask, own, low).max(1, initial=low)
+        return np.where(mask.any(1), best, 0.0)
+
+    return Game(name, len(values), lambda df: df.withColumn("u", F.expr(f"coalesce(array_max({_mapped(values)}), 0D)")), score)
 
 
 def spread(name: str, low: list[float], high: list[float]) -> Game:

@@ -118,6 +118,9 @@ def learned(name: str, task: Task, score: Callable[[np.ndarray], np.ndarray]) ->
     """The game of a task under one of the accuracies above."""
     n = task.n
 
+    def scored(mask: np.ndarray) -> np.ndarray:
+        return np.concatenate([score(mask[at : at + BLOCK].astype(np.float64)) for at in range(0, len(mask), BLOCK)])
+
     def valued(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame in frames:
             u = np.zeros(len(frame))
@@ -129,7 +132,7 @@ def learned(name: str, task: Task, score: Callable[[np.ndarray], np.ndarray]) ->
                 u[at : at + BLOCK] = score(mask[:, 1:])
             yield frame.assign(u=u)
 
-    return Game(name, n, lambda df: map_pandas(df, valued, StructType([*df.schema.fields, StructField("u", DoubleType())])))
+    return Game(name, n, lambda df: map_pandas(df, valued, StructType([*df.schema.fields, StructField("u", DoubleType())])), scored)
 
 
 def precoalition(name: str, base: Game, group: list[int]) -> Game:

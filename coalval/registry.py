@@ -203,7 +203,7 @@ def airport_game(spark: SparkSession, sf: str, n: int = 200) -> games.Game:
 def airport1000(spark: SparkSession, sf: str, method: str) -> DataFrame:
     """All players of the workload, with as many draws a player as the game of 200."""
     game = airport_game(spark, sf, workloads.airport_size(spark, sf))
-    return final(getattr(estimators, method)(spark, game, SizeWeights.shapley(game.n), max(4000, 20 * game.n)))
+    return final(getattr(estimators, method)(spark, game, SizeWeights.shapley(game.n), max(4000, 20 * game.n), engine="blocks"))
 
 
 for _x in ("pooled", "static_strat", "after_strat", "before_strat"):
@@ -265,7 +265,7 @@ add("paired_kernel_ls_vote", lambda s, d: phi_only(baselines.kernel_ls(s, worklo
 def airport_runs(spark: SparkSession, sf: str, method: str, m: int = 2000, runs: int = 20, full: bool = False) -> DataFrame:
     """Estimates of the airport game, ``runs`` at once: the costs 1..25 without a table, or (``full``) the workload's players."""
     game = airport_game(spark, sf, workloads.airport_size(spark, sf)) if full else games.largest("airport25", [float(i) for i in range(1, 26)])
-    return getattr(estimators, method)(spark, game, SizeWeights.shapley(game.n), m, runs=runs)
+    return getattr(estimators, method)(spark, game, SizeWeights.shapley(game.n), m, runs=runs, engine="blocks")
 
 
 def airport_truth(spark: SparkSession, sf: str = "", full: bool = False) -> DataFrame:
