@@ -101,15 +101,24 @@ def svm_accuracy(task: Task, strength: float = 0.01, steps: int = 60) -> Callabl
     one = np.eye(task.classes)[task.y]
     sign = 2 * one - 1
 
+    d, classes = x.shape[1], task.classes
+    wide = np.repeat(sign, BLOCK, axis=1)  # n x (class, coalition): products of all coalitions are one matrix product
+
     def score(mask: np.ndarray) -> np.ndarray:
-        size = np.maximum(mask.sum(1), 1)[:, None, None]
-        w = np.zeros((len(mask), x.shape[1], task.classes))
+        rows = len(mask)
+        if rows > BLOCK:
+            return np.concatenate([score(mask[at : at + BLOCK]) for at in range(0, rows, BLOCK)])
+        if rows < BLOCK:  # always the same shape, so that sums are formed alike whatever the block
+            mask = np.vstack([mask, np.zeros((BLOCK - rows, mask.shape[1]))])
+        member = np.tile(mask.T, (1, classes)) * wide  # the signed class of members, 0 for the others
+        size = np.tile(np.maximum(mask.sum(1), 1), classes)
+        w = np.zeros((d, classes * BLOCK))
         for step in range(1, steps + 1):
-            short = (sign * (x @ w) < 1) * mask[:, :, None]  # members within the margin
-            push = x.T @ (short * sign) / size
+            push = x.T @ np.where(wide * (x @ w) < 1, member, 0.0) / size  # members within the margin
             w += (push - strength * w) / (strength * (step + 1 / strength))
-        z = np.where((mask @ one > 0)[:, None, :], vx @ w, -np.inf)
-        return np.where(mask.any(1), (z.argmax(-1) == task.vy).mean(1), 0.0)
+        z = (vx @ w).reshape(len(vx), classes, BLOCK)
+        z = np.where((mask @ one > 0).T[None], z, -np.inf)
+        return np.where(mask.any(1), (z.argmax(1) == task.vy[:, None]).mean(0), 0.0)[:rows]
 
     return score
 

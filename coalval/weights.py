@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 from dataclasses import dataclass
+from functools import cached_property
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -46,23 +47,23 @@ class SizeWeights:
     def custom(p: list[float]) -> SizeWeights:
         return SizeWeights(tuple(p))
 
-    @property
+    @cached_property
     def n(self) -> int:
         return len(self.p)
 
-    @property
+    @cached_property
     def a(self) -> list[float]:
         return [self.n / (self.n - k + 1) * p for k, p in enumerate(self.p, 1)]
 
-    @property
+    @cached_property
     def c(self) -> float:
         return math.fsum(self.a)
 
-    @property
+    @cached_property
     def w(self) -> list[float]:
         return [x / self.c for x in self.a]
 
-    @property
+    @cached_property
     def q(self) -> list[float]:
         """Law of the size of a drawn coalition that makes the size seen by a member follow w."""
         raw = [p / (k * (self.n + 1 - k)) for k, p in enumerate(self.p, 1)]
