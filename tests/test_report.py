@@ -63,3 +63,21 @@ def test_tables_source_and_python_utility(spark):
     assert load(partitions="1") == load(partitions="7") != load(seed="1") and all(len(set(m)) == len(m) for _, m in load())
     one = games.python_utility("len", 3, len).evaluate(spark.createDataFrame([([0, 1, 3],), ([],)], "members array<int>"))
     assert [r["u"] for r in one.collect()] == [2.0, 0.0]
+
+
+def test_coverage_by_mask_reads_reach_once(spark, monkeypatch):
+    """Also with more groups and coalitions than are broadcast: no draw is joined with the items themselves."""
+    monkeypatch.setattr(games, "coverage", None)
+    read = spark.sparkContext.accumulator(0)
+
+    def seen(item):
+        read.add(1)
+        return item
+
+    rows = [(1 + i % 6, i // 3) for i in range(90)] + [(None, 7), (9, 7)]
+    reach = spark.createDataFrame(rows, "player int, item int").withColumn("item", F.udf(seen, "int")("item"))
+    p = SizeWeights.shapley(6)
+    got = estimators.pooled(spark, games.coverage_by_mask("x", 6, reach, most=1), p, 40).orderBy("player").collect()
+    assert 0 < read.value <= len(rows)
+    want = estimators.pooled(spark, games.python_utility("y", 6, lambda ids: float(len({i for j, i in rows if j in ids}))), p, 40).orderBy("player").collect()
+    assert [r["phi"] for r in got] == pytest.approx([r["phi"] for r in want])
