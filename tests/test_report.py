@@ -2,10 +2,11 @@
 
 import itertools
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from coalval import estimators, exact, experiments, functions, games, measures, report_queries, strata, streaming
+from coalval import blocks, estimators, exact, experiments, functions, games, measures, report_queries, strata, streaming
 from coalval.weights import SizeWeights, family
 
 
@@ -81,3 +82,30 @@ def test_coverage_by_mask_reads_reach_once(spark, monkeypatch):
     assert 0 < read.value <= len(rows)
     want = estimators.pooled(spark, games.python_utility("y", 6, lambda ids: float(len({i for j, i in rows if j in ids}))), p, 40).orderBy("player").collect()
     assert [r["phi"] for r in got] == pytest.approx([r["phi"] for r in want])
+
+
+def test_many_players_in_words_and_by_size(spark):
+    rows = [(1 + (i * i) % 70, i % 41) for i in range(300)] + [(3, 7), (3, 7), (None, 5), (71, 99)]
+    reach = spark.createDataFrame(rows, "player int, item int")
+    game, mask = games.coverage_in_words("x", 70, reach), np.random.default_rng(5).random((130, 70)) < 0.1
+    assert game.score(mask).tolist() == [len({i for j, i in rows if j in set(np.nonzero(row)[0] + 1)}) for row in mask]
+    assert games.coverage_in_words("none", 3, reach.where("item < 0")).score(mask[:, :3]).tolist() == [0.0] * 130
+    p = SizeWeights.shapley(70)
+    out = estimators.after_strat(spark, game, p, 400, runs=2, engine="sizes")
+    assert out.count() == 140 and out.rdd.map(lambda r: r["cells_filled"]).max() <= 70
+    # the same draws, added up one by one
+    for run in range(2):
+        sizes, cells, at = np.sort(blocks.sizes_by(blocks.generator(42, run, 0).random(400), p.q)), {}, 0
+        while at < 400:
+            end = at + 1
+            while end < 400 and (end - at < 64 or sizes[end] == sizes[end - 1]):
+                end += 1
+            for a in range(at, end, 64):
+                for k, row in zip(sizes[a : min(a + 64, end)], blocks.subsets(blocks.generator(42, run, a + 1), 71, sizes[a : min(a + 64, end)]), strict=True):
+                    assert row.sum() == k
+                    for i in np.nonzero(row)[0]:
+                        cells.setdefault((i, k), []).append(len({x for j, x in rows if j and j <= 70 and row[j]}))
+            at = end
+        star = {i: sum(p.w[k - 1] * np.mean(u) for (j, k), u in cells.items() if j == i) / sum(p.w[k - 1] for j, k in cells if j == i) for i in range(71)}
+        got = {r["player"]: r["phi"] for r in out.where(f"run_id = {run}").collect()}
+        assert got == pytest.approx({i: p.c * (star[i] - star[0]) for i in range(1, 71)})
