@@ -4,9 +4,10 @@ import itertools
 
 import numpy as np
 import pytest
+from pyspark.errors import AnalysisException
 from pyspark.sql import functions as F
 
-from coalval import blocks, estimators, exact, experiments, functions, games, measures, report_queries, strata, streaming
+from coalval import blocks, estimators, exact, experiments, functions, games, measures, registry, report_queries, strata, streaming, workloads
 from coalval.weights import SizeWeights, family
 
 
@@ -109,3 +110,35 @@ def test_many_players_in_words_and_by_size(spark):
         star = {i: sum(p.w[k - 1] * np.mean(u) for (j, k), u in cells.items() if j == i) / sum(p.w[k - 1] for j, k in cells if j == i) for i in range(71)}
         got = {r["player"]: r["phi"] for r in out.where(f"run_id = {run}").collect()}
         assert got == pytest.approx({i: p.c * (star[i] - star[0]) for i in range(1, 71)})
+
+
+@pytest.fixture(scope="module")
+def small(spark, tmp_path_factory):
+    """Twelve customers in regions 0 to 2 and one of no nation, an order or two each; seven parts."""
+    path = str(tmp_path_factory.mktemp("small"))
+    spark.read.parquet("/root/testdata/sf0.001/nation.parquet").write.parquet(f"{path}/nation.parquet")
+    nations = [r["n_nationkey"] for r in spark.read.parquet(f"{path}/nation.parquet").where("n_regionkey < 3").orderBy("n_nationkey").limit(4).collect()]
+    spark.createDataFrame([(i, nations[i % 4]) for i in range(1, 13)] + [(13, 99)], "c_custkey long, c_nationkey int").write.parquet(f"{path}/customer.parquet")
+    spark.sql("SELECT id + 1 AS o_orderkey, id % 13 + 1 AS o_custkey, timestamp'1995-01-01' + make_interval(0, 0, 0, CAST(id % 9 AS int)) AS o_orderdate FROM range(20)").write.parquet(f"{path}/orders.parquet")
+    spark.range(1, 8).selectExpr("id AS p_partkey", "CAST(10 - id AS double) AS p_retailprice").write.parquet(f"{path}/part.parquet")
+    return path
+
+
+def test_axioms_bands_and_bias_follow_the_tables(spark, small, tmp_path):
+    run = lambda x: registry.QUERIES[x](spark, small).collect()
+    (row,) = run("axiom_efficiency")
+    reach = workloads.region_reach(spark, small).select("item").distinct().count()
+    assert tuple(row) == (reach, reach, 0)
+    for x in ("shapley", "equal", "beta22"):
+        assert sorted(tuple(r) for r in run(f"axiom_additivity_{x}")) == [(i, 0.0) for i in range(1, 6)]
+        assert max(r["high"] for r in run(f"band_schedule_n100_{x}")) == 13
+    seats = {r["k"]: r["count"] for r in spark.read.parquet(f"{small}/orders.parquet").join(spark.read.parquet(f"{small}/customer.parquet"), F.expr("o_custkey = c_custkey")).join(spark.read.parquet(f"{small}/nation.parquet"), F.expr("c_nationkey = n_nationkey"), "left").groupBy(F.expr("coalesce(n_regionkey + 1, 6) AS k")).count().collect()}
+    u = lambda s: 2 * sum(seats.get(i, 0) for i in s) >= 20
+    rest = lambda *out: [s for k in range(7) for s in itertools.combinations([i for i in range(1, 7) if i not in out], k)]
+    assert {(r["i"], r["j"]): r["residual"] for r in run("axiom_symmetry")} == {(i, j): 0.0 for i, j in itertools.combinations(range(1, 7), 2) if all(u((*s, i)) == u((*s, j)) for s in rest(i, j))}
+    assert {r["player"]: r["residual"] for r in run("axiom_dummy")} == {i: 0.0 for i in range(1, 7) if len({u((*s, i)) - u(s) for s in rest(i)}) == 1}
+    bands = sorted((r["low"], r["high"], r["draws"]) for r in run("before_band_schedule"))
+    assert bands[-1][1] == 5 and sum(b[2] for b in bands) == report_queries.M
+    assert len(run("bias_runs")) == 7
+    with pytest.raises(AnalysisException):
+        registry.QUERIES["before_optimal_bands"](spark, str(tmp_path))
