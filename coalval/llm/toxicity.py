@@ -57,6 +57,12 @@ def pieces(word: str) -> list[str]:
     return [word[i : i + PIECE] for i in range(0, len(word) - PIECE // 2, PIECE // 2)]
 
 
+def grows(x: int, n: int, length: int) -> range:
+    """States, the longest first, that place ``x`` of ``n`` changes: what they grow from is not all zeros yet, and enough places
+    follow to make them whole. The others neither change a sum nor are read again."""
+    return range(min(length - 1, x + 1), max(0, length - n + x), -1)
+
+
 def subsequence_kernel(left: list[str], right: list[str], length: int = 3, decay: float = 0.6) -> np.ndarray:
     """Gap-weighted common subsequences of ``length`` characters of each left and right string (dynamic programme over
     the characters of the left, a triangular product over those of the right)."""
@@ -79,8 +85,8 @@ def subsequence_kernel(left: list[str], right: list[str], length: int = 3, decay
     for n, which in by_size.items():
         if n < length:
             continue
-        for start in range(0, len(which), 256):
-            part = which[start : start + 256]
+        for start in range(0, len(which), 128):
+            part = which[start : start + 128]
             chars = np.array([[ord(c) for c in left[i]] for i in part], np.int64)
             letter = np.minimum(np.searchsorted(alphabet, chars), len(alphabet) - 1)
             letter = np.where(alphabet[letter] == chars, letter, len(alphabet))
@@ -89,9 +95,10 @@ def subsequence_kernel(left: list[str], right: list[str], length: int = 3, decay
             total = np.zeros((len(part), len(right)), np.float32)
             for x in range(n):
                 hit = places[letter[:, x]]
-                total += np.einsum("bkm,bkm->bk", hit, state[-1])
-                for i in range(length - 1, 0, -1):
-                    grown = ends[letter[:, x]] if i == 1 else (hit * state[i - 1]) @ spread
+                if x >= length - 1:  # before, the longest state is all zeros
+                    total += np.einsum("bkm,bkm->bk", hit, state[-1])
+                for i in grows(x, n, length):
+                    grown = ends[letter[:, x]] if i == 1 else ((hit * state[i - 1]).reshape(-1, m) @ spread).reshape(hit.shape)
                     state[i] *= np.float32(decay)
                     state[i][:, :, 1:] += grown[:, :, :-1]
             out[part] = total
@@ -113,8 +120,9 @@ def self_kernel(words: list[str], length: int = 3, decay: float = 0.6) -> np.nda
         state = [np.ones((len(which), n))] + [np.zeros((len(which), n)) for _ in range(length - 1)]
         for x in range(n):
             hit = (c[:, x, None] == c) * decay**2
-            out[which] += (hit * state[-1]).sum(axis=1)
-            for i in range(length - 1, 0, -1):
+            if x >= length - 1:
+                out[which] += (hit * state[-1]).sum(axis=1)
+            for i in grows(x, n, length):
                 grown = (hit * state[i - 1]) @ spread
                 state[i] *= decay
                 state[i][:, 1:] += grown[:, :-1]

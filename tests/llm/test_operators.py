@@ -1,6 +1,7 @@
 """The training-data operators against brute force on small tables with nulls, blanks, ties, repeats and clashing columns."""
 
 import hashlib
+import itertools
 import random
 import re
 
@@ -382,3 +383,19 @@ def test_exact_dedup_null_and_repeated_ids(spark, tmp_path):
     assert left == [(0, "a"), (0, "a"), (1, "c"), (2, "a"), (2, "b"), (3, "d")]
     clash = docs.selectExpr("doc_id", "'k' AS kept", "text", "7 AS keep_id")
     assert exact_dedup.drop_copies(clash).columns == clash.columns and {(r["kept"], r["keep_id"]) for r in exact_dedup.drop_copies(clash).collect()} == {("k", 7)}
+
+
+def test_toxicity_kernel_leaves_out_steps_that_add_nothing():
+    from coalval.llm.toxicity import grows, self_kernel, subsequence_kernel
+
+    assert sum(len(grows(x, 7, 3)) for x in range(7)) == 10  # not 14
+    words = ["", "a", "ab", "aba", "abcab", "bacbacb"]
+
+    def own(a, b, n):
+        pick = lambda w: [(c, [w[i] for i in c]) for c in itertools.combinations(range(len(w)), n)]
+        return sum(0.6 ** (i[-1] - i[0] + 1 + j[-1] - j[0] + 1) for i, x in pick(a) for j, y in pick(b) if x == y)
+
+    for n in (1, 2, 3, 4):
+        want = [[own(a, b, n) for b in words] for a in words]
+        assert subsequence_kernel(words, words, n).tolist() == [pytest.approx(r, rel=1e-5) for r in want]
+        assert self_kernel(words, n).tolist() == pytest.approx([want[i][i] for i in range(6)])
