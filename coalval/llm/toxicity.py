@@ -12,6 +12,9 @@ import re
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from functools import lru_cache
+from itertools import combinations
+from math import comb
 
 import numpy as np
 import pyarrow as pa
@@ -23,10 +26,15 @@ from coalval.llm.language_id import fold
 from coalval.shipping import map_arrow
 
 FLUSH = 4 << 20
+#: Words of each of two generations whose values a process keeps.
 KEPT_UNITS = 300_000
+#: Subsequences are listed one by one up to so many of a left word, so many of the right words times these words, and so many
+#: sequences of letters; cells of a block of listed subsequences by right word.
+PLACES, LISTED, SEQUENCES, CELLS = 4096, 1 << 22, 1 << 20, 1 << 21
 #: Words' values of the model that this process used last.
 SHARED: dict = {}
-SENTENCE = re.compile(r"[.!?;\n\r]+(?=\s|$)|\n")
+#: Ends of sentences: marks or breaks before space or the end, or a break. It begins with a set of characters, which re searches fast.
+SENTENCE = re.compile(r"[.!?;\n\r](?:[.!?;\n\r]*(?=\s|$)|(?<=\n))")
 STRIP = re.compile(r"^[^\w]+|[^\w]+$")
 #: Longest word compared as one; longer ones are cut into overlapping pieces of this length.
 PIECE = 24
@@ -36,7 +44,10 @@ def units(sentence: str) -> list[str]:
     """Lower-cased words without outer punctuation; a run of single characters becomes one word."""
     out: list[str] = []
     run: list[str] = []
-    for word in sentence.split():
+    words = sentence.split()
+    if "".join(words).isalnum() and 1 not in map(len, words):
+        return words
+    for word in words:
         if len(word) > 1 and not word[0].isalnum() or not word[-1].isalnum():
             word = STRIP.sub("", word) or word
         if len(word) == 1:
@@ -63,12 +74,94 @@ def grows(x: int, n: int, length: int) -> range:
     return range(min(length - 1, x + 1), max(0, length - n + x), -1)
 
 
+def by_length(words: list[str]) -> dict[int, list[int]]:
+    out: dict[int, list[int]] = {}
+    for i, w in enumerate(words):
+        out.setdefault(len(w), []).append(i)
+    return out
+
+
+def characters(words: list[str]) -> np.ndarray:
+    """Code points of words of one length, a row each."""
+    return np.frombuffer("".join(words).encode("utf-32-le", "surrogatepass"), "<u4").reshape(len(words), -1)
+
+
+@lru_cache(maxsize=64)
+def places_of(n: int, length: int, decay: float) -> tuple[np.ndarray, np.ndarray]:
+    """Places of each subsequence of ``length`` of ``n`` characters, and its weight."""
+    at = np.array(list(combinations(range(n), length)), np.intp).reshape(-1, length)
+    return at, (decay ** (at[:, -1] - at[:, 0] + 1.0)).astype(np.float32)
+
+
+@lru_cache(maxsize=4)
+def listed(right: tuple[str, ...], length: int, decay: float) -> tuple[np.ndarray, np.ndarray, np.ndarray] | None:
+    """(alphabet, row of each sequence of ``length`` letters, weights by row and right string) of the subsequences of the right
+    strings; row 0 is that of all others. None where they are too many to list."""
+    alphabet = np.array(sorted({ord(c) for w in right for c in w}), np.uint32)
+    base = len(alphabet) + 1
+    if length < 1 or base**length > SEQUENCES or sum(comb(len(w), length) for w in right) * len(right) > LISTED:
+        return None
+    keys, whose, weights = [], [], []
+    for i, w in enumerate(right):
+        if len(w) >= length:
+            at, weight = places_of(len(w), length, decay)
+            keys.append(sequences(np.searchsorted(alphabet, characters([w])), at, base)[0])
+            whose.append(np.full(len(at), i))
+            weights.append(weight)
+    found, row = np.unique(np.concatenate(keys), return_inverse=True)
+    table = np.zeros((len(found) + 1, len(right)), np.float32)
+    np.add.at(table, (row + 1, np.concatenate(whose)), np.concatenate(weights))
+    rows = np.zeros(base**length, np.int32)
+    rows[found] = np.arange(1, len(found) + 1)
+    return alphabet, rows, table
+
+
+def sequences(letters: np.ndarray, at: np.ndarray, base: int) -> np.ndarray:
+    """Number of the letters at each of the places, for each row."""
+    out = letters[:, at[:, 0]]
+    for k in range(1, at.shape[1]):
+        out = out * base + letters[:, at[:, k]]
+    return out
+
+
+def add_listed(out: np.ndarray, left: list[str], which: list[int], length: int, decay: float, alphabet: np.ndarray, rows: np.ndarray, table: np.ndarray) -> None:
+    """Kernel of the left strings ``which``, of one length: their subsequences are listed and those of the table are added."""
+    at, weight = places_of(len(left[which[0]]), length, decay)
+    step = max(1, CELLS // (len(at) * out.shape[1]))
+    for start in range(0, len(which), step):
+        part = np.array(which[start : start + step])
+        chars = characters([left[i] for i in part])
+        letter = np.minimum(np.searchsorted(alphabet, chars), len(alphabet) - 1)
+        letter = np.where(alphabet[letter] == chars, letter, len(alphabet)).astype(np.int32)
+        row = rows[sequences(letter, at, len(alphabet) + 1)]
+        word, place = np.nonzero(row)  # word by word
+        if len(word):
+            first = np.flatnonzero(np.diff(word, prepend=-1))
+            out[part[word[first]]] = np.add.reduceat(table[row[word, place]] * weight[place, None], first, axis=0)
+
+
 def subsequence_kernel(left: list[str], right: list[str], length: int = 3, decay: float = 0.6) -> np.ndarray:
-    """Gap-weighted common subsequences of ``length`` characters of each left and right string (dynamic programme over
-    the characters of the left, a triangular product over those of the right)."""
+    """Gap-weighted common subsequences of ``length`` characters of each left and right string. Few short subsequences are listed
+    and looked up; of longer strings and large alphabets they are counted by a dynamic programme."""
     out = np.zeros((len(left), len(right)))
-    if not left or not right:
+    if not left or max(map(len, right), default=0) < length:
         return out
+    table, rest = listed(tuple(right), length, decay), []
+    for n, which in by_length(left).items():
+        if n < length:
+            continue
+        if table and comb(n, length) <= PLACES:
+            add_listed(out, left, which, length, decay, *table)
+        else:
+            rest += which
+    if rest:
+        out[rest] = counted([left[i] for i in rest], right, length, decay)
+    return out
+
+
+def counted(left: list[str], right: list[str], length: int, decay: float) -> np.ndarray:
+    """The kernel by a dynamic programme over the characters of the left and a triangular product over those of the right."""
+    out = np.zeros((len(left), len(right)))
     m = max(map(len, right))
     codes = np.full((len(right), m), -1, np.int64)
     for i, w in enumerate(right):
@@ -79,12 +172,7 @@ def subsequence_kernel(left: list[str], right: list[str], length: int = 3, decay
     alphabet = np.unique(codes[codes >= 0])
     places = np.concatenate([codes[None] == alphabet[:, None, None], np.zeros((1, *codes.shape), bool)]).astype(np.float32) * np.float32(decay**2)
     ends = places @ spread  # common subsequences of one character
-    by_size: dict[int, list[int]] = {}
-    for i, w in enumerate(left):
-        by_size.setdefault(len(w), []).append(i)
-    for n, which in by_size.items():
-        if n < length:
-            continue
+    for n, which in by_length(left).items():
         for start in range(0, len(which), 128):
             part = which[start : start + 128]
             chars = np.array([[ord(c) for c in left[i]] for i in part], np.int64)
@@ -106,26 +194,27 @@ def subsequence_kernel(left: list[str], right: list[str], length: int = 3, decay
 
 
 def self_kernel(words: list[str], length: int = 3, decay: float = 0.6) -> np.ndarray:
-    """Each word's kernel with itself."""
+    """Each word's kernel with itself, once for the words whose characters are equal at the same places."""
     out = np.zeros(len(words))
-    by_size: dict[int, list[int]] = {}
-    for i, w in enumerate(words):
-        by_size.setdefault(len(w), []).append(i)
-    for n, which in by_size.items():
-        if n < length:
+    for n, which in by_length(words).items():
+        if n < length or not n:
             continue
-        c = np.array([[ord(x) for x in words[i]] for i in which], np.int64)
+        chars = characters([words[i] for i in which])
+        c = np.stack([(chars[:, : x + 1] == chars[:, x, None]).argmax(axis=1) for x in range(n)], axis=1).astype(np.min_scalar_type(n))
+        _, some, pattern = np.unique(c.view(f"V{n * c.itemsize}")[:, 0], return_index=True, return_inverse=True)
+        c, own = c[some], np.zeros(len(some))
         lag = np.arange(n)[None, :] - np.arange(n)[:, None]
         spread = np.where(lag >= 0, decay ** np.maximum(lag, 0.0), 0.0)
-        state = [np.ones((len(which), n))] + [np.zeros((len(which), n)) for _ in range(length - 1)]
+        state = [np.ones((len(c), n))] + [np.zeros((len(c), n)) for _ in range(length - 1)]
         for x in range(n):
             hit = (c[:, x, None] == c) * decay**2
             if x >= length - 1:
-                out[which] += (hit * state[-1]).sum(axis=1)
+                own += (hit * state[-1]).sum(axis=1)
             for i in grows(x, n, length):
                 grown = (hit * state[i - 1]) @ spread
                 state[i] *= decay
                 state[i][:, 1:] += grown[:, :-1]
+        out[which] = own[pattern]
     return out
 
 
@@ -139,6 +228,7 @@ class ToxicModel:
     offset: float
     power: int = 4
     seen: dict[str, float] = field(default_factory=dict)
+    aged: dict[str, float] = field(default_factory=dict)
 
     def __post_init__(self) -> None:
         self.share_seen()
@@ -147,8 +237,8 @@ class ToxicModel:
         """Tasks of one Python worker unpickle a model each: those of equal content share the values of words."""
         key = hash((tuple(self.landmarks), self.power, self.norms.tobytes(), self.weights.tobytes()))
         if SHARED.get("key") != key:
-            SHARED.update(key=key, seen={})
-        self.seen = SHARED["seen"]
+            SHARED.update(key=key, seen={}, aged={})
+        self.seen, self.aged = SHARED["seen"], SHARED["aged"]
 
     def features(self, words: list[str]) -> np.ndarray:
         own = np.maximum(self_kernel(words), 1e-12)
@@ -156,20 +246,26 @@ class ToxicModel:
         return np.minimum(k, 1.0) ** self.power
 
     def learn(self, words: set[str]) -> None:
+        """Values of words into ``seen``. A full generation ages; of that, words in use return and the others go with the next."""
         if len(self.seen) > KEPT_UNITS:
+            self.aged.clear()
+            self.aged.update(self.seen)
             self.seen.clear()
-        new = [w for w in words if w not in self.seen]
-        cut = [p for w in new for p in pieces(w)]
+        new = words.difference(self.seen)
+        kept = new.intersection(self.aged)
+        self.seen.update(zip(kept, map(self.aged.__getitem__, kept), strict=True))
+        new = list(new - kept)
+        parts = [pieces(w) for w in new]
+        cut = [p for ps in parts for p in ps]
         value = (self.features(cut) @ self.weights).tolist() if cut else []
         at = 0
-        for w in new:
-            n = len(pieces(w))
-            self.seen[w] = sum(value[at : at + n])
-            at += n
+        for w, ps in zip(new, parts, strict=True):
+            self.seen[w] = value[at] if len(ps) == 1 else sum(value[at : at + len(ps)])
+            at += len(ps)
 
     def decisions(self, texts: list[str]) -> np.ndarray:
         rows = [[units(s) for s in SENTENCE.split(t.lower())] for t in texts]
-        self.learn({w for r in rows for s in r for w in s})
+        self.learn(set().union(*[s for r in rows for s in r]))
         get = self.seen.__getitem__
         return np.array([max((sum(map(get, s)) for s in r if s), default=0.0) + self.bias for r in rows])
 
@@ -177,7 +273,7 @@ class ToxicModel:
         return 1 / (1 + np.exp(-np.clip(self.slope * self.decisions(texts) + self.offset, -35, 35)))
 
     def __getstate__(self) -> dict:
-        return self.__dict__ | {"seen": {}}
+        return self.__dict__ | {"seen": {}, "aged": {}}
 
     def __setstate__(self, state: dict) -> None:
         self.__dict__.update(state)

@@ -399,3 +399,29 @@ def test_toxicity_kernel_leaves_out_steps_that_add_nothing():
         want = [[own(a, b, n) for b in words] for a in words]
         assert subsequence_kernel(words, words, n).tolist() == [pytest.approx(r, rel=1e-5) for r in want]
         assert self_kernel(words, n).tolist() == pytest.approx([want[i][i] for i in range(6)])
+
+
+def test_toxicity_kernel_lists_short_subsequences_and_keeps_words_in_use(monkeypatch):
+    rng = random.Random(7)
+    left = ["".join(rng.choice("abcdé") for _ in range(n)) for n in (0, 1, 2, 3, 5, 5, 8, 12, 24)] + ["zzzz", "\U0001f600abca", "aa\ud800bc"]
+    right = ["abc", "", "ab", "dédédé", "acbdbacab", "\ud800bcab"]
+    for n in (1, 2, 3, 4):
+        want = toxicity.counted([w for w in left if len(w) >= n], right, n, 0.6)
+        got_ = toxicity.subsequence_kernel(left, right, n)
+        assert np.abs(got_[[len(w) >= n for w in left]] - want).max() < 1e-4 and not got_[[len(w) < n for w in left]].any()
+    with monkeypatch.context() as m:
+        m.setattr(toxicity, "counted", None)  # none of these is left to the dynamic programme
+        assert toxicity.subsequence_kernel(left, right).shape == (12, 6)
+    wide = "".join(chr(i) for i in range(0x4E00, 0x4E00 + 150))  # too many letters, and a word of too many places
+    assert toxicity.subsequence_kernel([wide[:4], wide * 2], [wide[:3], wide[3:]])[0, 0] == pytest.approx(0.6**6)
+    assert toxicity.subsequence_kernel(["abc" + "x" * 97], ["abc"])[0, 0] == pytest.approx(0.6**6)
+    # words in use outlast a full generation: they are not formed anew
+    monkeypatch.setattr(toxicity, "KEPT_UNITS", 2)
+    model = toxicity.ToxicModel(["loser"], toxicity.self_kernel(["loser"]), np.ones(1), 0.0, 1.0, 0.0)
+    model.seen.clear()
+    formed = []
+    features = model.features
+    monkeypatch.setattr(model, "features", lambda words: formed.extend(words) or features(words))
+    for text in ("a loser and others", "a loser again", "this loser too", "some loser now"):
+        assert model.decisions([text])[0] >= 1
+    assert sorted(formed).count("loser") == 1 and len(model.seen) + len(model.aged) < 10
